@@ -58,8 +58,8 @@ WITH d AS (SELECT doc_id, list_filter(regexp_split_to_array(coalesce(text, ''),
 w AS (SELECT doc_id, k, md5(array_to_string(ws[k:k + {WORDS - 1}], ' ')) AS h FROM (SELECT doc_id, ws, unnest(range(1, len(ws) - {WORDS - 2})) AS k FROM d)),
 later AS (SELECT doc_id, k FROM (SELECT *, row_number() OVER (PARTITION BY h ORDER BY doc_id, k) AS r FROM w) WHERE r > 1),
 gone AS (SELECT DISTINCT doc_id, unnest(range(k, k + {WORDS})) AS p FROM later),
-kept AS (SELECT d.doc_id, string_agg(x.word, ' ' ORDER BY x.p) AS body, count(*) AS n FROM d, unnest(ws, range(1, len(ws) + 1)) AS x(word, p)
-  WHERE NOT EXISTS (SELECT 1 FROM gone g WHERE g.doc_id = d.doc_id AND g.p = x.p) GROUP BY d.doc_id)
+x AS (SELECT doc_id, unnest(ws) AS word, unnest(range(1, len(ws) + 1)) AS p FROM d),
+kept AS (SELECT doc_id, string_agg(word, ' ' ORDER BY p) AS body, count(*) AS n FROM x ANTI JOIN gone USING (doc_id, p) GROUP BY doc_id)
 SELECT d.doc_id, CAST(len(ws) AS BIGINT) AS n_words, CAST(len(ws) - coalesce(n, 0) AS BIGINT) AS n_removed, sha256(coalesce(body, '')) AS kept_sha256
 FROM d LEFT JOIN kept USING (doc_id)
 """
