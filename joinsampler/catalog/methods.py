@@ -128,8 +128,8 @@ def weighted_sample_check(spark, sf_dir):
     p = load(spark, sf_dir, "part").groupBy("p_size").agg(F.count(F.lit(1)).alias("w"))
     s = weighted_sample(p, ["p_size"], "w", 5000, seed=11)
     met = p.join(s.groupBy("p_size").agg(F.count(F.lit(1)).alias("o")), "p_size", "left").fillna(0, ["o"])
-    t = p.agg(F.sum("w").alias("W"))
-    met = met.crossJoin(F.broadcast(t)).withColumn("e", F.col("w") * 5000 / F.col("W"))
+    t = p.agg(F.sum("w").alias("w_all"))
+    met = met.crossJoin(F.broadcast(t)).withColumn("e", F.col("w") * 5000 / F.col("w_all"))
     return met.agg(F.count(F.lit(1)).alias("sizes"), F.sum("o").cast("int").alias("draws"), F.sum((F.col("o") - F.col("e")) ** 2 / F.col("e")).alias("x2")).select("sizes", "draws", (F.col("x2") < F.lit(chi_square_limit(49))).alias("uniform"))
 
 

@@ -34,7 +34,7 @@ def choose_set(trials: DataFrame, sizes: DataFrame, seed: int) -> DataFrame:
 
 
 def accept(trials: DataFrame, seed: int, mode: str = "gamma") -> DataFrame:
-    """Trials with ``probes``, ``gamma``, ``u``, ``accepted``.
+    """Trials with ``probes``, ``gamma``, ``coin``, ``accepted``.
 
     Trials carry op_id, trial, set_id, ``ids`` (all set ids of the operation) and ``owners`` (those that own the
     element). ``degree`` asks every set; ``gamma`` asks in the order of a keyed hash up to the first owner, all
@@ -47,7 +47,7 @@ def accept(trials: DataFrame, seed: int, mode: str = "gamma") -> DataFrame:
     if mode == "degree":
         deg = F.size("owners").cast("long")
         u = below_long(random60(seed, *key, "accept"), deg) + 1
-        return trials.withColumns({"probes": m, "gamma": F.lit(None).cast("long"), "u": u, "accepted": u == 1})
+        return trials.withColumns({"probes": m, "gamma": F.lit(None).cast("long"), "coin": u, "accepted": u == 1})
     if mode == "gamma_arrow":
         return _accept_arrow(trials, seed)
     order = F.expr(f"array_sort(transform(filter(ids, i -> i <> set_id), i -> struct(xxhash64({seed}L, op_id, trial, i, 'order') as h, array_contains(owners, i) as own)))")
@@ -55,7 +55,7 @@ def accept(trials: DataFrame, seed: int, mode: str = "gamma") -> DataFrame:
     probes = F.when(F.col("_first") > 0, F.col("_first")).otherwise(m - 1)
     gamma = F.when(F.col("_first") > 0, F.col("_first")).otherwise(m)
     u = below_long(random60(seed, *key, "accept"), m) + 1
-    return t.withColumns({"probes": probes, "gamma": gamma, "u": u}).withColumn("accepted", F.col("u") <= F.col("gamma")).drop("_first")
+    return t.withColumns({"probes": probes, "gamma": gamma, "coin": u}).withColumn("accepted", F.col("coin") <= F.col("gamma")).drop("_first")
 
 
 def second_owner_misses(m: int, mine: int, owns: Callable[[int], bool], rng: np.random.Generator) -> tuple[int, int]:
@@ -86,11 +86,11 @@ def _accept_arrow(trials: DataFrame, seed: int) -> DataFrame:
                 probes.append(asked)
                 gammas.append(misses + 1)
                 us.append(int(rng.integers(1, len(ids) + 1)))
-            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(probes, pa.int64()), pa.array(gammas, pa.int64()), pa.array(us, pa.int64()), pa.array([u <= g for u, g in zip(us, gammas, strict=True)])], [*b.schema.names, "probes", "gamma", "u", "accepted"])
+            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(probes, pa.int64()), pa.array(gammas, pa.int64()), pa.array(us, pa.int64()), pa.array([u <= g for u, g in zip(us, gammas, strict=True)])], [*b.schema.names, "probes", "gamma", "coin", "accepted"])
 
     from pyspark.sql import types as T
 
-    new = [T.StructField(n, T.LongType()) for n in ("probes", "gamma", "u")]
+    new = [T.StructField(n, T.LongType()) for n in ("probes", "gamma", "coin")]
     return trials.mapInArrow(run, T.StructType([*trials.schema.fields, *new, T.StructField("accepted", T.BooleanType())]))
 
 

@@ -14,7 +14,7 @@ from .plans.hypergraph import JoinTree, SchemaGraph, build_join_tree
 
 MULT = "_mult"
 #: Names that index and sample tables use themselves; no attribute may have them, nor start with an underscore.
-RESERVED = {"w", "total", "degree", "chunks", "draw", "op_id", "k", "is_nil", "trial"}
+RESERVED = {"w", "total", "degree", "chunks", "draw", "op_id", "k", "is_nil", "trial", "set_id", "ids", "owners", "probes", "gamma", "coin", "accepted", "ord", "phase", "cum", "t"}
 
 
 @dataclass(frozen=True)
