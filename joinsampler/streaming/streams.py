@@ -17,7 +17,11 @@ from ..operators.sample import sample_conj
 def table_stream(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     """A Parquet table as a stream of files."""
     path = f"{sf_dir}/{name}.parquet"
-    return spark.readStream.schema(spark.read.parquet(path).schema).parquet(path)
+    stream = spark.readStream.schema(spark.read.parquet(path).schema)
+    where = spark._jvm.org.apache.hadoop.fs.Path(path)
+    if where.getFileSystem(spark._jsc.hadoopConfiguration()).getFileStatus(where).isDirectory():
+        return stream.parquet(path)
+    return stream.option("pathGlobFilter", f"{name}.parquet").parquet(sf_dir)
 
 
 def run_to_end(df: DataFrame, name: str, mode: str = "append") -> DataFrame:
