@@ -38,32 +38,40 @@ def pair_up(masses: list[int], capacity: int) -> tuple[list[int], list[int]]:
     return cut, other
 
 
-def build_alias(df: DataFrame, key: list[str], item: list[str], w: str = "w", chunk: int = CHUNK) -> tuple[DataFrame, DataFrame]:
+def build_alias(df: DataFrame, key: list[str], item: list[str], w: str = "w", chunk: int = CHUNK, split: bool = True, even: bool = False) -> tuple[DataFrame, DataFrame]:
     """(alias, groups) of weighted items in groups of equal ``key``.
 
     groups: key, total, degree, chunks. alias: key, _no (of a chunk), _bucket, _cut, _own (the bucket's
     item), _mate (its partner), _n (buckets of the chunk), _sum (its weight), and for groups of several chunks
     rows of chunk -1 whose items are chunks. ``item`` columns travel in structs. Groups of equal weights need no pairing: their buckets
     are row numbers. Other groups are paired in Arrow batches, one group after the other; null keys stay out.
+
+    ``split=False``: no group can exceed a chunk, so that chunks need no plan. ``even=True``: all weights are equal.
     """
     for k in key:
         df = df.filter(F.col(k).isNotNull())
     df = df.select(*key, F.struct(*item).alias("_own"), F.col(w).cast(BIG).alias("w")).filter("w > 0")
     groups = df.groupBy(*key).agg(F.sum("w").cast(BIG).alias("total"), F.count(F.lit(1)).alias("degree"), F.ceil(F.count(F.lit(1)) / chunk).cast("long").alias("chunks"))
+    nothing = [F.lit(None).cast("long").alias("_own_no"), F.lit(None).cast("long").alias("_mate_no")]
+    names = [*key, "_no", "_bucket", "_cut", "_own", "_mate", "_n", "_sum"]
+    if not split:
+        return _buckets(df.withColumn("_no", F.lit(0).cast("long")), [*key, "_no"], even).select(*names, *nothing), groups
     rows = df.join(groups.select(*key, "chunks"), key) if key else df.crossJoin(F.broadcast(groups.select("chunks")))
     rows = rows.withColumn("_no", F.when(F.col("chunks") > 1, F.pmod(F.xxhash64("_own"), F.col("chunks"))).otherwise(F.lit(0)).cast("long"))
-    low = _buckets(rows, [*key, "_no"])
+    low = _buckets(rows, [*key, "_no"], even)
     tops = rows.filter("chunks > 1").groupBy(*key, "_no").agg(F.sum("w").cast(BIG).alias("w"))
-    tops = _buckets(tops.withColumns({"_own": F.struct("_no")}).withColumn("_no", F.lit(-1).cast("long")), [*key, "_no"], plain=True)
-    names = [*key, "_no", "_bucket", "_cut", "_own", "_mate", "_n", "_sum"]
-    return low.select(*names, F.lit(None).cast("long").alias("_own_no"), F.lit(None).cast("long").alias("_mate_no")).unionByName(
+    tops = _buckets(tops.withColumns({"_own": F.struct("_no")}).withColumn("_no", F.lit(-1).cast("long")), [*key, "_no"])
+    return low.select(*names, *nothing).unionByName(
         tops.select(*key, "_no", "_bucket", "_cut", F.lit(None).cast(low.schema["_own"].dataType).alias("_own"), F.lit(None).cast(low.schema["_own"].dataType).alias("_mate"), "_n", "_sum", F.col("_own._no").alias("_own_no"), F.col("_mate._no").alias("_mate_no"))
     ), groups
 
 
-def _buckets(rows: DataFrame, key: list[str], plain: bool = False) -> DataFrame:
+def _buckets(rows: DataFrame, key: list[str], all_even: bool = False) -> DataFrame:
     own = Window.partitionBy(*key)
     rows = rows.select(*key, "_own", "w")
+    if all_even:
+        rows = rows.withColumns({"_n": F.count(F.lit(1)).over(own), "_sum": F.sum("w").over(own).cast(BIG), "_bucket": F.row_number().over(own.orderBy("_own")).cast("long") - 1})
+        return rows.select(*key, "_bucket", F.col("_sum").alias("_cut"), "_own", F.col("_own").alias("_mate"), "_n", "_sum")
     rows = rows.withColumns({"_n": F.count(F.lit(1)).over(own), "_sum": F.sum("w").over(own).cast(BIG), "_even": F.min("w").over(own) == F.max("w").over(own), "_bucket": F.row_number().over(own.orderBy("_own")).cast("long") - 1})
     even = rows.filter("_even").select(*key, "_bucket", F.col("_sum").alias("_cut"), "_own", F.col("_own").alias("_mate"), "_n", "_sum")
     uneven = rows.filter("not _even").select(*key, "_bucket", "_own", "w", "_n", "_sum").repartition(*key).sortWithinPartitions(*key, "_bucket")

@@ -64,13 +64,14 @@ def build_index(inst: JoinInstance, z: Iterable[str] = (), chunk: int = CHUNK, k
     parts = []
     for i, comp in enumerate(plan.components):
         nodes = weighted_nodes(inst, comp, lambda df, e, i=i: keep(df, f"{i}.node.{e}"))
-        alias, groups = {}, {}
+        alias, groups, several = {}, {}, {}
         for n in comp.preorder:
             key = list(comp.z) if n.parent is None else list(n.shared)
-            a, g = build_alias(nodes[n.edge], key, _items(n), "w", chunk)
+            may_split = (rows or inst.rows)[n.edge] > chunk
+            a, g = build_alias(nodes[n.edge], key, _items(n), "w", chunk, may_split, not n.children and inst.relations[n.edge].semantics == "set")
+            several[n.edge] = may_split
             alias[n.edge], groups[n.edge] = keep(a, f"{i}.alias.{n.edge}"), keep(g, f"{i}.groups.{n.edge}")
         sizes = groups[comp.root]
-        several = dict.fromkeys(alias, True)
         parts.append(ComponentIndex(comp, nodes, sizes, alias, groups, several))
     return PatternIndex(inst, plan, parts)
 
@@ -79,7 +80,7 @@ def settle(index: PatternIndex) -> PatternIndex:
     """Look up which nodes have groups of several chunks, so that draws skip the chunk level elsewhere."""
     for c in index.parts:
         for e, g in c.groups.items():
-            c.several[e] = not g.filter("chunks > 1").isEmpty()
+            c.several[e] = c.several[e] and not g.filter("chunks > 1").isEmpty()
     return index
 
 
