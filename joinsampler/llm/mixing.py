@@ -33,7 +33,8 @@ def share_out(children: DataFrame, parent: list[str]) -> DataFrame:
     """Give every child of a parent its part of ``budget``: columns parent, key, cap, w, budget -> ``quota``.
 
     Children whose weight asks for more than they have are filled; what they lack goes to their siblings by
-    weight. Whole tokens only: the remainders go one each to the first children that still have room.
+    weight. Whole tokens only: remainders go one each to children that still have room, in the order of tokens for
+    each unit of weight, then of the key.
     """
     ratio = F.col("cap") / F.col("w")
     order = Window.partitionBy(*parent).orderBy(ratio, "key")

@@ -78,7 +78,7 @@ def fit(x: np.ndarray, y: np.ndarray, pairs: int = PAIRS, steps: int = STEPS, se
     """Bradley-Terry: P(a over b) = logistic(w . (f_a - f_b)) over sampled pairs of a good and a poor document.
 
     The cut is the quantile of the scores at the share of poor documents, midway to the next score. With one
-    class only, or no rows, all documents get one score: 0.5 if nothing is known or all are good, else near 0.
+    class only, or no rows, all documents get one score: 0.5 if nothing is known or all are good, else 0.27.
     """
     d = N_FEATURES
     good, poor = np.flatnonzero(y == 1), np.flatnonzero(y == 0)
