@@ -15,7 +15,7 @@ from .removal import apply_removals, group_count, null_id, response, spans_of
 
 WINDOW = 20
 #: Windows that a task gathers before it hands them on, and windows of a bucket (about; sized from the text bytes).
-FLUSH, BUCKET = 2_000_000, 3_000_000
+FLUSH, BUCKET = 1_000_000, 3_000_000
 
 
 def _buckets(h: np.ndarray, n: int) -> np.ndarray:
@@ -27,11 +27,14 @@ def _later(code: np.ndarray, h: list[np.ndarray]) -> tuple[np.ndarray, np.ndarra
     order = np.argsort(h[0]) if len(h) == 1 else np.lexsort((h[1], h[0]))
     change = np.zeros(max(0, len(order) - 1), bool)
     for x in h:
-        change |= x[order][1:] != x[order][:-1]
+        x = x[order]
+        change |= x[1:] != x[:-1]
+    del x
     first = np.concatenate([[0], np.flatnonzero(change) + 1])
-    least = np.minimum.reduceat(code[order], first)
-    own = np.repeat(least, np.diff(np.append(first, len(order))))
-    is_first = code[order] == own
+    del change
+    code = code[order]
+    is_first = code == np.repeat(np.minimum.reduceat(code, first), np.diff(np.append(first, len(order))))
+    del code
     # of repeated rows of one document, one window stands for all
     pick = first + 0
     if is_first.sum() != len(first):
@@ -67,8 +70,8 @@ class _Flush:
             words = span_hashes(buf, starts, ends, BASES[k])
             self.h[k].append(span_hashes(words, whole, whole + self.window, BASES[k] | 2))
         first_word = np.searchsorted(of, np.arange(len(off) - 1))
-        self.doc.append((of[whole] + base).astype(np.int64))
-        self.start.append((whole - first_word[of[whole]]).astype(np.int64))
+        self.doc.append((of[whole] + base).astype(np.int32))
+        self.start.append((whole - first_word[of[whole]]).astype(np.uint32))
         self.n += len(whole)
 
     def out(self) -> pa.RecordBatch | None:
@@ -83,7 +86,9 @@ class _Flush:
         ids_r, dgs_r = np.empty_like(ids), np.empty_like(dgs)
         ids_r[rank], dgs_r[rank] = ids, dgs
         h = [np.concatenate(x) for x in self.h[: 1 + self.wide]]
-        code = rank[np.concatenate(self.doc)] << 32 | np.concatenate(self.start)
+        code = rank[np.concatenate(self.doc)] << 32
+        code |= np.concatenate(self.start)
+        self.clear()
         first, later = _later(code, h)
         later_code = np.unique(code[later])
         g, blobs = response(ids_r[later_code >> 32], dgs_r[later_code >> 32], later_code & 0xFFFFFFFF, np.ones(len(later_code), np.int64), self.groups)
@@ -110,7 +115,9 @@ def _first_of_bucket(groups: int, wide: bool):
     def run(t: pa.Table) -> pa.Table:
         ids, dgs, code, h = [], [], [], [[], []]
         base = 0
-        for raw in t.column("blob").to_pylist():
+        blobs = t.column("blob").to_pylist()
+        del t
+        for raw in blobs:
             i, d, counts, step, *hs = unpack(raw, np.int64, np.int64, np.uint32, np.uint32, *[np.uint64] * (1 + wide))
             total = np.cumsum(step.astype(np.int64))
             at = np.cumsum(counts.astype(np.int64)) - counts
@@ -121,14 +128,16 @@ def _first_of_bucket(groups: int, wide: bool):
             dgs.append(d)
             for k, x in enumerate(hs):
                 h[k].append(x)
+        del blobs, raw
         ids, dgs, code = np.concatenate(ids), np.concatenate(dgs), np.concatenate(code)
+        h = [np.concatenate(x) for x in h[: 1 + wide]]
         order = np.lexsort((dgs, ids))
         rank = np.empty(len(order), np.int64)
         rank[order] = np.concatenate([[0], np.cumsum((ids[order][1:] != ids[order][:-1]) | (dgs[order][1:] != dgs[order][:-1]))])
         ids_r, dgs_r = np.empty_like(ids), np.empty_like(dgs)
         ids_r[rank], dgs_r[rank] = ids, dgs
         code = rank[code >> 32] << 32 | (code & 0xFFFFFFFF)
-        _, later = _later(code, [np.concatenate(x) for x in h[: 1 + wide]])
+        _, later = _later(code, h)
         code = np.unique(code[later])
         g, blobs = response(ids_r[code >> 32], dgs_r[code >> 32], code & 0xFFFFFFFF, np.ones(len(code), np.int64), groups)
         return pa.table({"g": pa.array(g, pa.int32()), "blob": pa.array(blobs, pa.binary())})
