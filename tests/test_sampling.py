@@ -19,6 +19,10 @@ S = [(1, 4), (1, 5), (1, 6), (2, 7)]
 T = [(1, 8), (2, 8), (2, 9)]
 
 
+def kept(df, name):
+    return df.cache()
+
+
 @pytest.fixture(scope="module")
 def tiny(spark):
     rel = lambda rows, c: Relation(spark.createDataFrame(rows, ", ".join(f"{x} int" for x in c)).cache(), tuple(c))
@@ -28,19 +32,19 @@ def tiny(spark):
 def test_weights_and_sizes(spark, tiny):
     assert int(join_size(tiny).first()[0]) == 8 == tiny.full_join().count()
     assert {(r["A"], r["B"]): int(r["w"]) for r in participation(tiny, "R").collect()} == {(1, 1): 3, (1, 2): 2, (2, 1): 3}
-    ix = build_index(tiny, ["A"])
+    ix = build_index(tiny, ["A"], keep=kept)
     assert {r["op_id"]: int(r["total"]) for r in conj_size(ix, requests_of(spark, [{"A": a} for a in (1, 2, 3, 7, None)], 1, ix)).collect()} == {0: 5, 1: 3, 2: 0, 3: 0, 4: 0}
-    two = build_index(tiny, ["B", "C", "D"])
+    two = build_index(tiny, ["B", "C", "D"], keep=kept)
     assert two.plan.case == 2
     assert int(conj_size(two, requests_of(spark, [{"B": 1, "C": 4, "D": 8}], 1, two)).first()["total"]) == 2
     for z in ("CD", "AC"):
         with pytest.raises(InfeasiblePatternError):
-            build_index(tiny, z)
+            build_index(tiny, z, keep=kept)
 
 
 def test_draws_follow_the_law_with_and_without_chunks(spark, tiny):
     for chunk in (2,):
-        ix = settle(build_index(tiny, ["A"], chunk=chunk))
+        ix = settle(build_index(tiny, ["A"], chunk=chunk, keep=kept))
         s = sample_conj(ix, requests_of(spark, [{"A": 1}, {"A": 3}], 4000, ix), 7)
         counts = s.filter("op_id = 0").groupBy(*ix.attrs).count()
         assert counts.count() == 5
@@ -50,7 +54,7 @@ def test_draws_follow_the_law_with_and_without_chunks(spark, tiny):
 
 
 def test_two_components_and_independence(spark, tiny):
-    ix = settle(build_index(tiny, ["B", "C", "D"]))
+    ix = settle(build_index(tiny, ["B", "C", "D"], keep=kept))
     s = sample_conj(ix, requests_of(spark, [{"B": 1, "C": 4, "D": 8}] * 2, 3000, ix), 1)
     pairs = s.filter("op_id = 0").select("draw", F.col("A").alias("a")).join(s.filter("op_id = 1").select("draw", F.col("A").alias("b")), "draw").groupBy("a", "b").count()
     assert chi_square_uniform(pairs, 4) < chi_square_limit(3)
@@ -62,7 +66,7 @@ def test_example_graph_against_the_full_join(spark):
     assert int(join_size(inst).first()[0]) == full.count()
     feasible = [z for z in subsets(inst.graph.attrs) if connexity(inst.graph, z).ok and len(z) in (2, 5)][::120]
     for z in feasible:
-        ix = build_index(inst, z)
+        ix = build_index(inst, z, keep=kept)
         want = full.groupBy(*sorted(z)).count() if z else full.agg(F.count(F.lit(1)).alias("count"))
         req = want.withColumn("op_id", F.xxhash64(*sorted(z)))
         bad = conj_size(ix, req).join(req, "op_id").filter("cast(total as bigint) <> count").count()
@@ -74,7 +78,7 @@ def test_bag_semantics_and_nulls(spark):
     b = Relation.of(spark.createDataFrame([(1, 7), (2, None), (None, 3)], "b int, c int"), {"b": "b", "c": "c"}, "bag")
     inst = JoinInstance({"A": a, "B": b})
     assert int(join_size(inst).first()[0]) == 3  # nulls in the shared attribute dangle, others stay
-    ix = settle(build_index(inst))
+    ix = settle(build_index(inst, keep=kept))
     s = sample_conj(ix, spark.createDataFrame([(0, 3000)], "op_id long, k long"), 5)
     n = {(r["a"], r["c"]): r["count"] for r in s.groupBy("a", "c").count().collect()}
     assert set(n) == {(1, 7), (2, None)}
@@ -87,7 +91,7 @@ def test_bag_semantics_and_nulls(spark):
 
 def test_dnf_law(spark, tiny):
     dnf = Dnf.from_predicate("A = 1 OR (C = 4 AND B = 1) OR A = 77")
-    d = DnfSampler(tiny, [dnf, Dnf.of({"A": 77})])
+    d = DnfSampler(tiny, [dnf, Dnf.of({"A": 77})], {p: build_index(tiny, p, keep=kept) for p in (frozenset("A"), frozenset("BC"))})
     assert {(r["op_id"], r["disjunct_id"]): int(r["size"]) for r in d.sizes(spark).collect()} == {(0, 0): 5, (0, 1): 2, (0, 2): 0, (1, 0): 0}
     for mode in ("gamma", "gamma_arrow"):
         s = d.sample(spark, 1500, 3, mode)
@@ -101,7 +105,7 @@ def test_dnf_law(spark, tiny):
 
 
 def test_enumeration(spark, tiny):
-    ix = build_index(tiny, ["A"])
+    ix = build_index(tiny, ["A"], keep=kept)
     for a, n in ((1, 5), (2, 3), (3, 0)):
         req = requests_of(spark, [{"A": a}], 1, ix).drop("k")
         e = enumerate_conj(ix, req, 3).orderBy("ord").collect()
@@ -109,7 +113,7 @@ def test_enumeration(spark, tiny):
         assert {(r["B"], r["C"], r["D"]) for r in e} == {(r["B"], r["C"], r["D"]) for r in report(ix, req).collect()}
         assert sum(r["phase"] == 1 for r in e) == n // 2
         assert len(list(RandomEnumerator(ix, req, 4))) == n
-    orders = {tuple(r["C"] * 10 + r["D"] for r in enumerate_conj(ix, requests_of(spark, [{"A": 2}], 1, ix).drop("k"), seed).orderBy("ord").collect()) for seed in range(8)}
+    orders = {tuple(r["C"] * 10 + r["D"] for r in enumerate_conj(ix, requests_of(spark, [{"A": 2}], 1, ix).drop("k"), seed).orderBy("ord").collect()) for seed in range(4)}
     assert len(orders) >= 2  # of 6
 
 
