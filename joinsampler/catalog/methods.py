@@ -12,17 +12,17 @@ from ..functions.rng import BIG
 from ..functions.scratch import keeper, materialize
 from ..functions.stats import chi_square_limit, chi_square_uniform
 from ..operators import baselines as B
-from ..operators.alias import alias_mass, build_alias, weighted_sample
+from ..operators.alias import alias_mass, build_alias, draw_cumulative, weighted_sample
 from ..operators.direct import access, block_by_bisect, block_by_prefix, build_direct, sample_direct
-from ..operators.dnf import DnfSampler, degree_by_pattern
-from ..operators.enumerate import enumerate_conj, report, schedule_table
+from ..operators.dnf import DnfSampler, degree_by_pattern, pad_dnf
+from ..operators.enumerate import enumerate_conj, enumerate_dnf, report, report_dnf, schedule_table
 from ..operators.estimate import approx_aggregates, attach_payload, selectivity
 from ..operators.hardness import disjoint, disjointness_instance
 from ..operators.index import all_sizes, build_index, conj_size, load_index, save_index, settle
 from ..operators.sample import sample_conj, sample_distinct, valid
 from ..operators.union import ExplicitSets, accept, estimate_union_size
 from ..operators.weights import join_size, participation, weighted_nodes
-from ..plans.hypergraph import SchemaGraph, build_join_tree, components, explain_patterns, find_z_path
+from ..plans.hypergraph import SchemaGraph, all_join_trees, build_join_tree, components, explain_patterns, find_z_path
 from ..plans.planner import plan_component
 from ..relation import JoinInstance
 from ..sources.tables import load
@@ -134,6 +134,16 @@ def weighted_sample_check(spark, sf_dir):
 
 
 # weights, sizes ------------------------------------------------------------------------------------------------
+@q("SELECT p_brand AS brand, CAST(40 AS BIGINT) AS k, CAST(0 AS BIGINT) AS outside FROM part WHERE p_size > 0 GROUP BY 1")
+def cumulative_sample_part(spark, sf_dir):
+    part = load(spark, sf_dir, "part").select(F.col("p_brand").alias("brand"), F.col("p_partkey").alias("pk"), F.col("p_size").alias("w"))
+    probes = part.filter("w > 0").select("brand").distinct().withColumn("draw", F.explode(F.sequence(F.lit(0), F.lit(39))))
+    s = draw_cumulative(part, ["brand"], ["pk"], "w", probes, 5, [F.col("brand"), F.col("draw")], "item")
+    own = part.filter("w > 0").select("brand", F.col("pk").alias("own"))
+    got = s.join(own.withColumnRenamed("brand", "_b"), (F.col("item.pk") == F.col("own")) & (F.col("brand") == F.col("_b")), "left")
+    return got.groupBy("brand").agg(F.count(F.lit(1)).alias("k"), F.sum(F.col("own").isNull().cast("long")).alias("outside"))
+
+
 def _sizes_sql(names: list[str]) -> str:
     return " UNION ALL ".join(f"SELECT '{w}' AS workload, CAST(count(*) AS BIGINT) AS join_size FROM {J[w]}" for w in names)
 
@@ -302,6 +312,15 @@ def da_sample_replay_w3(spark, sf_dir):
     return sample_direct(da, _ask(spark, [(0, 5, 40)], "op_id long, pk long, k long"), 9, "portable").select("draw", "pk", "ok1", "ok2")
 
 
+@q(f"SELECT t, n, sk, seg, ck, ok, op FROM (SELECT s_nationkey AS n, s_suppkey AS sk, c_custkey AS ck, c_mktsegment AS seg, o_orderkey AS ok, o_orderpriority AS op, row_number() OVER (ORDER BY s_nationkey, s_suppkey, c_custkey, c_mktsegment, o_orderkey, o_orderpriority) AS t FROM {J['w2']}) WHERE t % 997 = 1")
+def direct_access_w2(spark, sf_dir):
+    """Three levels of descent; nations are keys that many tuples share."""
+    inst = instance(spark, sf_dir, "w2")
+    da = build_direct(JoinInstance({e: inst.relations[e] for e in ("SU", "CU", "OR")}), ["n", "sk"])
+    assert da.order == ["n", "sk", "ck", "seg", "ok", "op"], da.order
+    return access(da, spark.range(1, da.total + 1, 997).select(F.col("id").alias("t"))).select("t", "n", "sk", "seg", "ck", "ok", "op")
+
+
 # unions ----------------------------------------------------------------------------------------------------------
 _U = "SELECT DISTINCT l_suppkey AS s, l_partkey AS e FROM lineitem WHERE l_suppkey < 8"
 
@@ -427,6 +446,11 @@ def report_w4_user(spark, sf_dir):
     return report(ix, _ask(spark, [(0, 8)], "op_id long, u long")).select("u", "eid", "et", "ok", "op")
 
 
+@q(f"SELECT {_W4COLS} FROM {J['w4']} WHERE {' OR '.join(_W4D)}")
+def report_dnf_w4d(spark, sf_dir):
+    return report_dnf(DnfSampler(instance(spark, sf_dir, "w4"), [DNFS["w4d"][1]]), spark).select("u", "eid", "et", "ok", "op")
+
+
 def _permutation_facts(df: DataFrame, attrs: list[str]) -> DataFrame:
     n = F.count(F.lit(1))
     return df.agg(n.alias("n"), F.countDistinct(*attrs).alias("different"), F.coalesce(F.min("ord"), F.lit(-1)).alias("first"), F.coalesce(F.max("ord"), F.lit(-1)).alias("last"), F.countDistinct("ord").alias("places"), F.sum((F.col("phase") == 1).cast("long")).alias("phase1"))
@@ -442,6 +466,28 @@ def enumerate_w4_user(spark, sf_dir):
     return _permutation_facts(enumerate_conj(ix, _ask(spark, [(0, 8)], "op_id long, u long"), 13), ix.attrs)
 
 
+_W4S = "(user_id = 8 OR user_id = 3 AND event_type = 'click' OR user_id = 8 AND event_type = 'error')"
+
+
+@q(_perm_sql(J["w4"], _W4S))
+def enumerate_dnf_w4(spark, sf_dir):
+    dnf = Dnf.from_predicate("u = 8 OR u = 3 AND et = 'click' OR u = 8 AND et = 'error'")
+    inst = instance(spark, sf_dir, "w4")
+    d = DnfSampler(inst, [dnf], {p: build_index(inst, p, keep=keeper(f"enum-{'-'.join(sorted(p))}")) for p in dnf.patterns})
+    return _permutation_facts(enumerate_dnf(d, spark, 13), sorted(inst.graph.attrs))
+
+
+@q(f"SELECT CAST(count(*) AS BIGINT) AS size, CAST(120 AS BIGINT) AS k, CAST(0 AS BIGINT) AS invalid FROM {J['w4']} WHERE user_id = 8")
+def pad_dnf_w4(spark, sf_dir):
+    """A conjunction among disjuncts of absent values: the same sizes and the same results."""
+    dnf = pad_dnf({"u": 8}, [{"u": -1}, {"et": "no such type"}, {"op": "none"}])
+    inst = instance(spark, sf_dir, "w4")
+    d = DnfSampler(inst, [dnf], {p: build_index(inst, p, keep=keeper(f"pad-{'-'.join(sorted(p))}")) for p in dnf.patterns})
+    s = materialize(d.sample(spark, 120, 3), "padded")
+    bad = s.count() - valid(s, inst).filter("u = 8").count()
+    return d.sizes(spark).agg(F.sum("size").cast("long").alias("size")).select("size", F.lit(s.count()).cast("long").alias("k"), F.lit(bad).cast("long").alias("invalid"))
+
+
 @q(_perm_sql(J["w1"], "o_custkey = 7 AND o_orderpriority = '1-URGENT' AND c_mktsegment = 'MACHINERY'").replace("CAST(count(*) // 2 AS BIGINT) AS phase1", "CASE WHEN count(*) = 0 THEN NULL ELSE CAST(count(*) // 2 AS BIGINT) END AS phase1"))
 def enumerate_case2_w1(spark, sf_dir):
     ix = build_index(instance(spark, sf_dir, "w1"), ["seg", "ck", "op"], keep=keeper("enum-w1"))
@@ -518,6 +564,15 @@ def baseline_tablesample(spark, sf_dir):
     return spark.createDataFrame([(n, bad, s.count() < n)], "join_size long, invalid long, smaller boolean")
 
 
+@q(f"SELECT CAST(count(*) AS BIGINT) AS size, CAST(30 AS BIGINT) AS k, CAST(0 AS BIGINT) AS invalid FROM {J['w1']} WHERE c_mktsegment = 'BUILDING' AND o_orderpriority = '1-URGENT'")
+def infeasible_w1(spark, sf_dir):
+    """A pattern that no index serves: rejection on its largest feasible part."""
+    inst, cond = instance(spark, sf_dir, "w1"), {"seg": "BUILDING", "op": "1-URGENT"}
+    s = materialize(B.sample_infeasible(inst, cond, 30, 3).withColumn("is_nil", F.lit(False)), "infeasible")
+    bad = s.count() - valid(s, inst).filter("seg = 'BUILDING' and op = '1-URGENT'").count()
+    return join_size(inst.select(cond)).select(F.col("join_size").cast("long").alias("size"), F.lit(s.count()).cast("long").alias("k"), F.lit(bad).cast("long").alias("invalid"))
+
+
 # aggregates from samples ---------------------------------------------------------------------------------------------
 @q(f"SELECT CAST(count(*) AS BIGINT) AS total, true AS avg_inside, true AS sum_inside FROM {J['w1']} WHERE c_mktsegment = 'BUILDING'")
 def approx_agg_w1(spark, sf_dir):
@@ -531,6 +586,21 @@ def approx_agg_w1(spark, sf_dir):
     return spark.createDataFrame([(int(got["total"]), abs(got["avg"] - true_avg) <= 1.3 * got["avg_error"], abs(got["sum"] - true_sum) <= 1.3 * got["sum_error"])], "total long, avg_inside boolean, sum_inside boolean")
 
 
+@q(f"SELECT CAST(count(*) AS BIGINT) AS union_size, true AS size_inside, true AS avg_inside, true AS sum_inside FROM {J['w4']} WHERE {' OR '.join(_W4D)}")
+def approx_agg_dnf(spark, sf_dir):
+    """Mean and sum over a disjunction: its size is estimated from trials, the mean comes from other draws."""
+    dnf, inst = DNFS["w4d"][1], instance(spark, sf_dir, "w4")
+    d = DnfSampler(inst, [dnf], {p: build_index(inst, p, keep=keeper(f"agg-{'-'.join(sorted(p))}")) for p in dnf.patterns})
+    value = load(spark, sf_dir, "events").select(F.col("event_id").alias("eid"), "value")
+    s = attach_payload(materialize(d.sample(spark, 2000, 5), "agg"), value, ["eid"])
+    size = d.estimate(spark, 4000, 6).select("op_id", F.col("estimate").alias("total"), "std_error")
+    e = size.first()
+    got = approx_aggregates(s, size, F.col("value")).first()
+    n, avg, total = inst.full_join().filter(dnf.column()).join(value, "eid").agg(F.count(F.lit(1)), F.avg("value"), F.sum("value")).first()
+    slack = 1.3 * got["sum_error"] + 5 * e["std_error"] * abs(got["avg"])
+    return spark.createDataFrame([(n, abs(e["total"] - n) <= 5 * e["std_error"], abs(got["avg"] - avg) <= 1.3 * got["avg_error"], abs(got["sum"] - total) <= slack)], "union_size long, size_inside boolean, avg_inside boolean, sum_inside boolean")
+
+
 @q(f"SELECT CAST(count(*) AS BIGINT) AS total, true AS inside FROM {J['w1']}")
 def selectivity_w1(spark, sf_dir):
     inst = instance(spark, sf_dir, "w1")
@@ -560,6 +630,13 @@ def index_save_load(spark, sf_dir):
     return conj_size(ix, _ask(spark, [(0, "BUILDING")], "op_id long, seg string")).select(F.lit("seg").alias("z"), F.col("total").cast("long"))
 
 
+@q("SELECT * FROM (VALUES (CAST(3 AS BIGINT), true)) t(trees, all_valid)")
+def join_trees_example1(spark, sf_dir):
+    """All join trees of the worked example; any of them may carry the plan."""
+    trees = all_join_trees(SchemaGraph.of(EXAMPLE))
+    return spark.createDataFrame([(len(trees), all(t.verify() for t in trees))], "trees long, all_valid boolean")
+
+
 @q(f"SELECT true AS linear, CAST((SELECT count(*) FROM lineitem) + (SELECT count(*) FROM orders) + (SELECT count(*) FROM customer) AS BIGINT) AS size_in")
 def measure_space_w1(spark, sf_dir):
     inst = instance(spark, sf_dir, "w1")

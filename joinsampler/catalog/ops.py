@@ -398,3 +398,13 @@ def fn_vector_pairs(spark, sf_dir):
     a, b = e.select(F.col("vec_id").alias("v1"), "label", F.col("e").alias("e1")), e.select(F.col("vec_id").alias("v2"), "label", F.col("e").alias("e2"))
     dot = F.aggregate(F.zip_with("e1", "e2", lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x)
     return a.join(b, "label").select("v1", "v2", F.round(dot, 5).alias("dot"))
+
+
+@q("SELECT o_orderkey, CAST((CAST(CAST('0x' || substr(md5('4|' || o_orderkey), 1, 15) AS BIGINT) AS HUGEINT) * 1000003) // 1152921504606846976 AS BIGINT) AS draw FROM orders")
+def fn_sql_uniform_below(spark, sf_dir):
+    """The random numbers of the samplers as SQL functions."""
+    from ..functions.rng import register_sql
+
+    register_sql(spark)
+    load(spark, sf_dir, "orders").createOrReplaceTempView("v_orders_draw")
+    return spark.sql("SELECT o_orderkey, uniform_below(portable60('4|' || o_orderkey), 1000003) AS draw FROM v_orders_draw")

@@ -5,7 +5,7 @@ A retried or speculative task therefore makes the same draws. Each coordinate tu
 
 from __future__ import annotations
 
-from pyspark.sql import Column
+from pyspark.sql import Column, SparkSession
 from pyspark.sql import functions as F
 
 BITS = 60
@@ -36,3 +36,11 @@ def below(bits: Column, w: Column) -> Column:
 def below_long(bits: Column, n: Column) -> Column:
     """Uniform in [0, n) for n below 2**30 or so: bias under n / 2**60."""
     return bits % n
+
+
+def register_sql(spark: SparkSession) -> None:
+    """SQL twins: ``portable60(text)`` gives the portable random bits, ``uniform_below(bits, w)`` scales them to [0, w)."""
+    spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION portable60(s STRING) RETURNS BIGINT RETURN CAST(conv(substr(md5(s), 1, 15), 16, 10) AS BIGINT)")
+    x = "CAST(CAST(h AS DECIMAL(19, 0)) * CAST(w AS DECIMAL(19, 0)) AS DECIMAL(38, 0))"
+    unit = f"CAST({1 << BITS} AS DECIMAL(19, 0))"
+    spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION uniform_below(h BIGINT, w BIGINT) RETURNS BIGINT RETURN CAST(({x} - {x} % {unit}) / {unit} AS BIGINT)")

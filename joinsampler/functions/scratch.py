@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 def scratch_root(spark: SparkSession) -> str:
     """``spark.checkpoint.dir`` of the session; a temporary folder only where none is set (tests)."""
-    root = spark.sparkContext.getConf().get("spark.checkpoint.dir")
+    root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if not root:
         root = tempfile.mkdtemp(prefix="scratch-")
         atexit.register(shutil.rmtree, root, True)

@@ -13,6 +13,8 @@ from pyspark.sql import types as T
 from pyspark.sql.window import Window
 
 from ..functions.rng import BIG, below, random60
+from ..functions.scratch import materialize
+from .primitives import bin_width, locate, prefix_sum
 
 #: Items of a group that one task pairs up; a larger group becomes chunks with an alias table over their totals.
 CHUNK = 200_000
@@ -146,6 +148,23 @@ def draw_alias(probes: DataFrame, alias: DataFrame, groups: DataFrame | None, ke
     return met.select(*(F.col(f"p.{c}") for c in names), pick.alias(out))
 
 
+def draw_cumulative(df: DataFrame, key: list[str], item: list[str], w: str, probes: DataFrame, seed: int, where: list[Column | str | int], out: str) -> DataFrame:
+    """Probes (with the columns ``key``) and ``out``: a weighted draw by cumulative weights, to compare with alias tables.
+
+    A draw is a range lookup instead of an equality on buckets; sums run over all groups at once, so that a group
+    of any size is spread over tasks. ``item`` must tell the rows of a group apart.
+    """
+    for k in key:
+        df = df.filter(F.col(k).isNotNull())
+    rows = df.select(*key, F.struct(*item).alias("_item"), F.col(w).cast(BIG).alias("w")).filter("w > 0")
+    rows = materialize(prefix_sum(rows, [*key, "_item"], "w", "cum"), "cumulative")
+    groups = rows.groupBy(*(F.col(k).alias(f"_g{i}") for i, k in enumerate(key))).agg(F.min("cum").cast(BIG).alias("_start"), F.sum("w").cast(BIG).alias("_total"))
+    p = probes.join(groups, [F.col(k) == F.col(f"_g{i}") for i, k in enumerate(key)]) if key else probes.crossJoin(F.broadcast(groups.filter("_total > 0")))
+    at = F.col("_start") + below(random60(seed, *where, "bucket"), F.col("_total"))
+    met = locate(p, at, rows.select(F.col("_item").alias(out), F.col("cum").alias("_cum"), F.col("w").alias("_w")), bin_width(rows))
+    return met.select(*probes.columns, out)
+
+
 def weighted_sample(df: DataFrame, item: list[str], w: str, k: int, by: list[str] | None = None, seed: int = 0, chunk: int = CHUNK) -> DataFrame:
     """``k`` independent weighted draws from each group: by..., draw, item..."""
     by = by or []

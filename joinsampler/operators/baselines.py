@@ -44,7 +44,7 @@ def baseline_reject(index: PatternIndex, request: DataFrame, condition: Mapping[
         for a, v in condition.items():
             s = s.filter(F.col(a) == F.lit(v))
         if s.count() >= k:
-            return s.orderBy("draw").limit(k).drop("is_nil"), draws
+            return rank_by_number(s, "draw", [], 100_000, "_rank").filter(F.col("_rank") < k).drop("is_nil", "_rank"), draws
         draws *= 8
     raise RuntimeError(f"no {k} results in {draws} draws")
 

@@ -7,82 +7,70 @@ from dataclasses import dataclass
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.window import Window
 
 from ..functions.rng import BIG, below, random60
 from ..functions.scratch import materialize
 from ..plans.planner import ComponentPlan, plan_pattern
 from ..relation import JoinInstance
-from .primitives import prefix_sum
+from .primitives import bin_width, explode_draws, locate, prefix_sum, quotient
 from .weights import weighted_nodes
 
-#: Ranges into which the ranks of the root fall, so that locating a rank is an equi-join.
-BINS = 4096
-
 
 @dataclass
 class DirectAccess:
     plan: ComponentPlan
     order: list[str]
     nodes: dict[str, DataFrame]
+    starts: dict[str, DataFrame]  # of children with a shared key: key, start
+    widths: dict[str, int]
     total: int
 
 
 def build_direct(inst: JoinInstance, z: Iterable[str] = ()) -> DirectAccess:
-    """Cumulative weights of every node: the root's over all tuples, z first; a child's within its shared key.
+    """Cumulative weights of every node over all its tuples: the root's with z first, a child's with its shared key first.
 
     For patterns that one relation covers. The order is z, the root's other attributes, then each child's own in
-    pre-order.
+    pre-order. Where a key starts is kept beside a child's tuples, so that no key is summed up in one task.
     """
     z = tuple(sorted(z))
     plan = plan_pattern(inst.graph, z, None, inst.tree)
     if len(plan.components) != 1:
         raise NotImplementedError("direct access serves patterns that one relation covers")
     (comp,) = plan.components
-    nodes, order, seen = {}, [], set()
+    weighted, order, seen = weighted_nodes(inst, comp), [], set()
+    nodes, starts, widths = {}, {}, {}
     for n in comp.preorder:
         new = [*(a for a in z if n.parent is None), *(a for a in n.attrs if a not in seen and (n.parent is not None or a not in z))]
         seen |= set(n.attrs)
         order += new
-        df = weighted_nodes(inst, comp)[n.edge]
-        if n.parent is None:
-            df = prefix_sum(df, new, "w", "cum")
-        else:
-            run = Window.partitionBy(*n.shared).orderBy(*(new or n.shared)).rowsBetween(Window.unboundedPreceding, -1)
-            df = df.withColumn("cum", F.coalesce(F.sum("w").over(run), F.lit(0)).cast(BIG))
-        nodes[n.edge] = materialize(df, f"direct-{n.edge}")
+        nodes[n.edge] = materialize(prefix_sum(weighted[n.edge], [*n.shared, *new], "w", "cum"), f"direct-{n.edge}")
+        widths[n.edge] = bin_width(nodes[n.edge])
+        if n.parent is not None and n.shared:
+            starts[n.edge] = materialize(nodes[n.edge].groupBy(*n.shared).agg(F.min("cum").cast(BIG).alias("start")), f"starts-{n.edge}")
     total = int(nodes[comp.root].agg(F.coalesce(F.sum("w"), F.lit(0))).first()[0])
-    return DirectAccess(comp, order, nodes, total)
-
-
-def _quotient(x, y):
-    return ((x - x % y) / y).cast(BIG)
+    return DirectAccess(comp, order, nodes, starts, widths, total)
 
 
 def access(da: DirectAccess, ranks: DataFrame, rank: str = "t") -> DataFrame:
     """``ranks`` (with 1-based ``t``) and the attributes of the t-th result; ranks out of range give no row."""
-    width = max(1, -(-da.total // BINS))
     p = ranks.filter(F.col(rank).between(1, da.total)).withColumn("_r", (F.col(rank) - 1).cast(BIG))
     pos: dict[str, str] = {}
     for n in da.plan.preorder:
-        df = da.nodes[n.edge]
         totals = [F.col(f"tot_{c}").alias(f"_tot_{c}") for c in n.children]
-        row = df.select(*(F.col(a).alias(f"_n_{a}") for a in n.attrs), F.col("cum").alias("_cum"), F.col("w").alias("_w"), *totals)
-        at = "_r" if n.parent is None else pos[n.edge]
-        if n.parent is None:
-            row = row.withColumn("_bin", F.explode(F.sequence(F.floor(F.col("_cum") / width).cast("long"), F.floor((F.col("_cum") + F.col("_w") - 1) / width).cast("long"))))
-            p = p.withColumn("_pb", F.floor(F.col(at) / width).cast("long")).join(row, F.col("_pb") == F.col("_bin")).drop("_pb", "_bin")
-        else:
-            on = [F.col(f"_v_{a}") == F.col(f"_n_{a}") for a in n.shared]
-            p = p.join(row, on) if on else p.crossJoin(row)
-        p = p.filter((F.col("_cum") <= F.col(at)) & (F.col(at) < F.col("_cum") + F.col("_w"))).withColumn("_rest", (F.col(at) - F.col("_cum")).cast(BIG))
+        rows = da.nodes[n.edge].select(*(F.col(a).alias(f"_n_{a}") for a in n.attrs), F.col("cum").alias("_cum"), F.col("w").alias("_w"), *totals)
+        at = F.col("_r" if n.parent is None else pos[n.edge])
+        if n.edge in da.starts:
+            s = da.starts[n.edge].select(*(F.col(a).alias(f"_s_{a}") for a in n.shared), F.col("start").alias("_start"))
+            p = p.join(s, [F.col(f"_v_{a}") == F.col(f"_s_{a}") for a in n.shared]).drop(*(f"_s_{a}" for a in n.shared))
+            at = at + F.col("_start")
+        p = locate(p, at, rows, da.widths[n.edge]).withColumn("_rest", (F.col("_at") - F.col("_cum")).cast(BIG))
         for k, c in enumerate(n.children):  # the first child is the most significant digit
             step = F.lit(1).cast(BIG)
             for later in n.children[k + 1 :]:
                 step = (step.cast("decimal(19,0)") * F.col(f"_tot_{later}").cast("decimal(19,0)")).cast(BIG)
             pos[c] = f"_at_{c}"
-            p = p.withColumn(pos[c], _quotient(F.col("_rest"), step) % F.col(f"_tot_{c}"))
-        p = p.withColumns({f"_v_{a}": F.col(f"_n_{a}") for a in n.attrs}).drop("_cum", "_w", "_rest", *(f"_n_{a}" for a in n.attrs), *(f"_tot_{c}" for c in n.children))
+            p = p.withColumn(pos[c], quotient(F.col("_rest"), step) % F.col(f"_tot_{c}"))
+        p = p.withColumns({f"_v_{a}": F.col(f"_n_{a}") for a in n.attrs}).drop("_at", "_cum", "_w", "_rest", "_start", *(f"_n_{a}" for a in n.attrs), *(f"_tot_{c}" for c in n.children))
     return p.select(*ranks.columns, *(F.col(f"_v_{a}").alias(a) for a in da.order))
 
 
@@ -102,7 +90,7 @@ def block_by_bisect(da: DirectAccess, requests: DataFrame) -> DataFrame:
     for upper in (False, True):
         p = requests.select("op_id", *(F.col(a).alias(f"q_{a}") for a in z)).withColumns({"lo": F.lit(1).cast("long"), "hi": F.lit(da.total + 1).cast("long")})
         for _ in range(max(1, da.total).bit_length() + 1):
-            p = p.withColumn("t", F.floor((F.col("lo") + F.col("hi")) / 2).cast("long"))
+            p = p.withColumn("t", F.shiftright(F.col("lo") + F.col("hi"), 1))
             got = access(da, p.filter("lo < hi").select("op_id", "t")).select("op_id", *(F.col(a).alias(f"g_{a}") for a in z))
             p = p.join(got, "op_id", "left")
             right = (key("g_") <= key("q_")) if upper else (key("g_") < key("q_"))
@@ -116,6 +104,6 @@ def block_by_bisect(da: DirectAccess, requests: DataFrame) -> DataFrame:
 def sample_direct(da: DirectAccess, requests: DataFrame, seed: int, backend: str = "xxhash64", blocks: DataFrame | None = None) -> DataFrame:
     """op_id, draw, attributes: a random rank of the selection's block for each draw, then one access (baseline)."""
     b = blocks if blocks is not None else block_by_prefix(da, requests)
-    p = requests.select("op_id", "k").join(b, "op_id").withColumn("draw", F.explode(F.sequence(F.lit(0).cast("long"), F.col("k") - 1)))
+    p = explode_draws(requests.select("op_id", "k").join(b, "op_id"))
     t = F.col("t1") + below(random60(seed, F.col("op_id"), F.col("draw"), "bucket", backend=backend), F.col("t2") - F.col("t1") + 1)
     return access(da, p.select("op_id", "draw", t.cast(BIG).alias("t")))

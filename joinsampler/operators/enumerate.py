@@ -4,12 +4,15 @@ from __future__ import annotations
 
 import math
 from collections import deque
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
+from functools import reduce
 
 from pyspark.sql import DataFrame, Row, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.rng import BITS, random60
+from ..functions.scratch import materialize
+from .dnf import DnfSampler
 from .index import PatternIndex, conj_size
 from .primitives import rank_by_number
 from .sample import sample_conj
@@ -34,22 +37,15 @@ def report(index: PatternIndex, request: DataFrame) -> DataFrame:
     return out.select("op_id", *(F.col(f"_v{i}_{a}").alias(a) for a, i in pick.items()))
 
 
-def enumerate_conj(index: PatternIndex, request: DataFrame, seed: int, rounds: int = 20) -> DataFrame:
-    """ord (from 0), phase, attributes: all results of one request in uniformly random order; empty if it has none.
-
-    Phase 1 draws until half of the results (rounded down) have been seen, in the order of their first draws;
-    phase 3 holds the rest in an order by keyed hash.
-    """
-    size = int(conj_size(index, request).first()["total"])
-    half, attrs = size // 2, index.attrs
-    everything = report(index, request).drop("op_id")
+def _permuted(everything: DataFrame, size: int, attrs: list[str], draw: Callable[[int], DataFrame], seed: int, rounds: int) -> DataFrame:
+    """ord, phase, attributes. ``draw(n)`` gives n uniform draws (draw, attributes); a prefix of more is the same draws."""
+    half = size // 2
     bits = random60(seed, *(F.col(a) for a in attrs), "permute")
     if half == 0:
         return everything.select(F.lit(0).cast("long").alias("ord"), F.lit(3).alias("phase"), *attrs)
     draws = int(0.75 * size + 4 * math.sqrt(size)) + 16
     for _ in range(rounds):
-        s = sample_conj(index, request.withColumn("k", F.lit(draws).cast("long")), seed, nil_rows=False)
-        seen = s.groupBy(*attrs).agg(F.min("draw").alias("_first"))
+        seen = materialize(draw(draws).groupBy(*attrs).agg(F.min("draw").alias("_first")), "seen")
         if seen.count() >= half:
             break
         draws *= 2
@@ -65,6 +61,36 @@ def enumerate_conj(index: PatternIndex, request: DataFrame, seed: int, rounds: i
     return first.unionByName(rest)
 
 
+def enumerate_conj(index: PatternIndex, request: DataFrame, seed: int, rounds: int = 20) -> DataFrame:
+    """ord (from 0), phase, attributes: all results of one request in uniformly random order; empty if it has none.
+
+    Phase 1 draws until half of the results (rounded down) have been seen, in the order of their first draws;
+    phase 3 holds the rest in an order by keyed hash.
+    """
+    size = int(conj_size(index, request).first()["total"])
+    draw = lambda n: sample_conj(index, request.withColumn("k", F.lit(n).cast("long")), seed, nil_rows=False)
+    return _permuted(report(index, request).drop("op_id"), size, index.attrs, draw, seed, rounds)
+
+
+def report_dnf(sampler: DnfSampler, spark: SparkSession) -> DataFrame:
+    """op_id, attributes: every result of the disjunctions, once for each operation."""
+    r = sampler.requests(spark)
+    parts = [report(sampler.indexes[p], r.filter(F.col("pattern_id") == i).select("op_id", *sorted(p))) for i, p in enumerate(sampler.patterns)]
+    return reduce(DataFrame.unionByName, parts).distinct()
+
+
+def enumerate_dnf(sampler: DnfSampler, spark: SparkSession, seed: int, rounds: int = 20) -> DataFrame:
+    """ord, phase, attributes: all results of one disjunction in uniformly random order.
+
+    The size of a union has no lookup, so the results are reported first and counted.
+    """
+    if len(sampler.ops) != 1:
+        raise ValueError("one operation at a time")
+    everything = materialize(report_dnf(sampler, spark).drop("op_id"), "union")
+    draw = lambda n: sampler.sample(spark, n, seed).filter("not is_nil")
+    return _permuted(everything, everything.count(), sorted(sampler.inst.graph.attrs), draw, seed, rounds)
+
+
 def schedule(size: int, lam_rep: int, lam_sam: int) -> dict[str, int]:
     """What paced emission does for a set of ``size``: alpha, first half, released meanwhile, left in the queue."""
     alpha, half = 1 + -(-lam_rep // lam_sam), size // 2

@@ -11,6 +11,7 @@ from ..plans.planner import plan_component
 from ..relation import JoinInstance
 from .alias import draw_alias
 from .index import PatternIndex, build_index, conj_size
+from .primitives import explode_draws, rank_by_number
 
 
 def requests_of(spark: SparkSession, conditions: list[Mapping[str, object]], k: int, like: PatternIndex) -> DataFrame:
@@ -21,13 +22,6 @@ def requests_of(spark: SparkSession, conditions: list[Mapping[str, object]], k:
     return spark.createDataFrame(rows, schema)
 
 
-def explode_draws(requests: DataFrame, column: str = "draw") -> DataFrame:
-    """One row for each draw. Draws come in blocks of a million, so that a huge request spreads over tasks."""
-    blocks = requests.filter("k > 0").withColumn("_block", F.explode(F.sequence(F.lit(0).cast("long"), F.floor((F.col("k") - 1) / 1_000_000).cast("long"))))
-    last = F.least(F.col("k"), (F.col("_block") + 1) * 1_000_000) - 1
-    return blocks.withColumn(column, F.explode(F.sequence(F.col("_block") * 1_000_000, last))).drop("_block")
-
-
 def draw_component(probes: DataFrame, index: PatternIndex, i: int, seed: int, where: list[str], backend: str = "xxhash64") -> DataFrame:
     """Probes (with z columns) and the attributes of component ``i``: root tuple by weight, then each child by its own."""
     c = index.parts[i]
@@ -85,9 +79,8 @@ def sample_distinct(index: PatternIndex, request: DataFrame, k: int, seed: int,
     for _ in range(rounds):
         s = sample_conj(index, request.withColumn("k", F.lit(draws).cast("long")), seed, nil_rows=False)
         first = s.groupBy("op_id", *index.attrs).agg(F.min("draw").alias("draw"))
-        got = first.orderBy("draw").limit(want)
         if first.count() >= want:
-            return got.select("op_id", "draw", *index.attrs)
+            return rank_by_number(first, "draw", [], 100_000, "_rank").filter(F.col("_rank") < want).select("op_id", "draw", *index.attrs)
         draws *= 4
     raise RuntimeError("too many rounds")
 

@@ -17,6 +17,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from ..functions.rng import BIG, below, below_long, random60
+from .primitives import explode_draws, rank_by_number
 
 ACCEPT = ("gamma", "gamma_arrow", "degree")
 
@@ -99,14 +100,13 @@ def first_accepted(trials: DataFrame, quota: DataFrame) -> DataFrame:
 
     Only a prefix by trial number keeps the law: which trials are accepted must not decide where to stop.
     """
-    w = Window.partitionBy("op_id").orderBy("trial")
-    return trials.filter("accepted").withColumn("draw", F.row_number().over(w).cast("long") - 1).join(quota, "op_id").filter("draw < k")
+    return rank_by_number(trials.filter("accepted"), "trial", [], 100_000, "draw", ("op_id",)).join(quota, "op_id").filter("draw < k")
 
 
 def explode_trials(quota: DataFrame, per_draw: int, slack: int = 32) -> DataFrame:
     """(op_id, trial) rows: ``per_draw`` trials for each wanted draw, and some more."""
     n = F.col("k") * per_draw + slack
-    return quota.filter("k > 0").select("op_id", F.explode(F.sequence(F.lit(0).cast("long"), n.cast("long") - 1)).alias("trial"))
+    return explode_draws(quota.filter("k > 0").select("op_id", n.cast("long").alias("k")), "trial").drop("k")
 
 
 class ExplicitSets:

@@ -5,7 +5,7 @@ from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
 from joinsampler.functions.rng import below, random60
-from joinsampler.operators.alias import alias_mass, build_alias, pair_up, weighted_sample
+from joinsampler.operators.alias import alias_mass, build_alias, draw_cumulative, pair_up, weighted_sample
 
 
 @settings(max_examples=200, deadline=None)
@@ -57,3 +57,12 @@ def test_streams_are_independent(spark):
     n = {(r["a"], r["b"]): r["count"] for r in d.groupBy("a", "b").count().collect()}
     x2 = sum((n.get((i, j), 0) - 200) ** 2 / 200 for i in range(10) for j in range(10))
     assert x2 < 170
+
+
+def test_cumulative_draws_follow_the_weights(spark):
+    items = spark.createDataFrame([("a", 1, 1), ("a", 2, 6), ("a", 3, 0), ("b", 4, 2), (None, 5, 9)], "g string, i int, w int")
+    probes = spark.range(7000).select(F.lit("a").alias("g"), F.col("id").alias("draw")).unionByName(spark.range(5).select(F.lit("z").alias("g"), F.col("id").alias("draw")))
+    got = {r[0]: r[1] for r in draw_cumulative(items, ["g"], ["i"], "w", probes, 3, [F.col("draw")], "item").groupBy("item.i").count().collect()}
+    assert sum(got.values()) == 7000
+    assert set(got) == {1, 2}
+    assert abs(got[1] - 1000) < 150

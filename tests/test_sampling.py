@@ -6,7 +6,7 @@ from joinsampler.functions.stats import chi_square_limit, chi_square_uniform
 from joinsampler.operators.baselines import baseline_rebuild, largest_feasible
 from joinsampler.operators.direct import access, block_by_prefix, build_direct
 from joinsampler.operators.dnf import DnfSampler, pad_dnf
-from joinsampler.operators.enumerate import RandomEnumerator, enumerate_conj, paced, report, schedule
+from joinsampler.operators.enumerate import RandomEnumerator, enumerate_conj, enumerate_dnf, paced, report, report_dnf, schedule
 from joinsampler.operators.index import build_index, conj_size, settle
 from joinsampler.operators.sample import requests_of, sample_conj
 from joinsampler.operators.weights import join_size, participation
@@ -117,6 +117,17 @@ def test_enumeration(spark, tiny):
     assert len(orders) >= 2  # of 6
 
 
+def test_enumeration_of_a_disjunction(spark, tiny):
+    dnf = Dnf.from_predicate("A = 1 OR (C = 4 AND B = 1)")
+    d = DnfSampler(tiny, [dnf], {p: build_index(tiny, p, keep=kept) for p in dnf.patterns})
+    e = enumerate_dnf(d, spark, 3).orderBy("ord").collect()
+    assert [r["ord"] for r in e] == list(range(6))
+    assert {tuple(r[a] for a in "ABCD") for r in e} == {tuple(r[a] for a in "ABCD") for r in report_dnf(d, spark).collect()}
+    assert sum(r["phase"] == 1 for r in e) == 3
+    none = DnfSampler(tiny, [Dnf.of({"A": 77})])
+    assert enumerate_dnf(none, spark, 3).count() == 0
+
+
 @pytest.mark.parametrize(("size", "rep", "sam", "want"), [(20, 1, 1, (2, 5, 5)), (20, 3, 1, (4, 2, 8)), (0, 1, 1, (2, 0, 0)), (1, 1, 1, (2, 0, 0)), (3, 1, 1, (2, 0, 1))])
 def test_schedule(size, rep, sam, want):
     s = schedule(size, rep, sam)
@@ -135,6 +146,17 @@ def test_direct_access_is_row_number(spark, tiny):
     assert blocks == {1: (1, 5), 2: (6, 8)}
 
 
+def test_direct_access_through_a_shared_key(spark):
+    """One key holds nearly all tuples of every relation; child tuples that match nothing count in no rank."""
+    a = Relation.of(spark.createDataFrame([(i, 0 if i else 1) for i in range(5)], "x int, g int"), {"x": "x", "g": "g"})
+    b = Relation.of(spark.createDataFrame([(0, i) for i in range(40)] + [(1, 7), (9, 1)], "g int, y int"), {"g": "g", "y": "y"})
+    c = Relation.of(spark.createDataFrame([(y, z) for y in range(0, 40, 3) for z in range(y % 4 + 1)], "y int, z int"), {"y": "y", "z": "z"})
+    inst = JoinInstance({"A": a, "B": b, "C": c})
+    da = build_direct(inst, ["x"])
+    rows = [tuple(r) for r in access(da, spark.range(1, da.total + 1).select(F.col("id").alias("t"))).orderBy("t").select(*da.order).collect()]
+    assert rows == sorted(tuple(r) for r in inst.full_join().select(*da.order).collect())
+
+
 def test_fallbacks_for_infeasible_patterns(spark, tiny):
     assert largest_feasible(tiny, {"C": 4, "D": 8}) in ({"C"}, {"D"})
     s = baseline_rebuild(tiny, {"C": 4, "D": 8}, 50, 3)
