@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 
 from ..condition import Dnf, dnf_requests
 from ..functions.rng import BIG
+from ..functions.scratch import materialize
 from ..relation import JoinInstance
 from .index import PatternIndex, build_many, conj_size
 from .sample import draw_component
@@ -31,13 +32,19 @@ class DnfSampler:
         self.inst = inst
         self.ops = [Dnf(((),)) if d.is_true else d for d in ops]
         self.patterns = list(dict.fromkeys(p for d in self.ops for p in d.patterns))
+        self._sizes: DataFrame | None = None
         self.indexes = dict(indexes) if indexes is not None else build_many(inst, self.patterns)
 
     def requests(self, spark: SparkSession) -> DataFrame:
         return dnf_requests(spark, self.ops, _types(self.inst))
 
     def sizes(self, spark: SparkSession) -> DataFrame:
-        """op_id, disjunct_id, size: one lookup for each disjunct in the index of its pattern."""
+        """op_id, disjunct_id, size: one lookup for each disjunct in the index of its pattern, made once and kept."""
+        if self._sizes is None:
+            self._sizes = materialize(self._lookups(spark), "dnf-sizes")
+        return self._sizes
+
+    def _lookups(self, spark: SparkSession) -> DataFrame:
         r = self.requests(spark)
         out = []
         for i, p in enumerate(self.patterns):
@@ -74,7 +81,7 @@ class DnfSampler:
         want, per_draw = quota.count() * k, 3
         attrs = sorted(self.inst.graph.attrs)
         for _ in range(20):
-            done = first_accepted(accept(self.trials(spark, quota, seed, per_draw), seed, mode), quota)
+            done = materialize(first_accepted(accept(self.trials(spark, quota, seed, per_draw), seed, mode), quota).select("op_id", "draw", "trial", *attrs, "probes"), "dnf-accepted")
             if done.count() >= want:
                 break
             per_draw *= 4

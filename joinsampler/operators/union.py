@@ -17,6 +17,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from ..functions.rng import BIG, below, below_long, random60
+from ..functions.scratch import materialize
 from .primitives import explode_draws, rank_by_number
 
 ACCEPT = ("gamma", "gamma_arrow", "degree")
@@ -139,11 +140,11 @@ class ExplicitSets:
         is the prefix of one stream.
         """
         per_draw = per_draw or 4
+        want = quota.join(self.sizes(ops).groupBy("op_id").agg(F.sum("size").alias("_n")).filter("_n > 0"), "op_id").agg(F.sum("k")).first()[0] or 0
         for _ in range(20):
-            done = first_accepted(accept(self.trials(ops, quota, seed, per_draw), seed, mode), quota)
-            want = quota.join(self.sizes(ops).groupBy("op_id").agg(F.sum("size").alias("_n")).filter("_n > 0"), "op_id").agg(F.sum("k")).first()[0] or 0
+            done = materialize(first_accepted(accept(self.trials(ops, quota, seed, per_draw), seed, mode), quota).select("op_id", "draw", "trial", "elem", "probes"), "union-accepted")
             if done.count() >= want:
-                return done.select("op_id", "draw", "trial", "elem", "probes")
+                return done
             per_draw *= 4
         raise RuntimeError("too many rounds")
 
