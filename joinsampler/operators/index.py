@@ -4,12 +4,15 @@ from __future__ import annotations
 
 import json
 from collections.abc import Callable, Iterable
+from concurrent.futures import Future
 from dataclasses import dataclass, field
+from functools import partial
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.rng import BIG
+from ..functions.scratch import in_parallel, jobs
 from ..plans.planner import ComponentPlan, NodePlan, PatternPlan, plan_pattern
 from ..relation import JoinInstance
 from .alias import CHUNK, build_alias
@@ -57,23 +60,30 @@ def build_index(inst: JoinInstance, z: Iterable[str] = (), chunk: int = CHUNK, k
     """Sizes by z and alias tables for the pattern ``z``, linear in the input.
 
     Raises for infeasible patterns before any data is read. ``keep`` (persist, or write and read) is applied to
-    every table; without it the index is a set of plans that are evaluated with each batch of requests.
+    every table, from several threads; without it the index is a set of plans that are evaluated with each batch of
+    requests.
     """
-    plan = plan_pattern(inst.graph, z, rows, inst.tree)
-    keep = keep or (lambda df, _: df)
-    parts = []
-    for i, comp in enumerate(plan.components):
-        nodes = weighted_nodes(inst, comp, lambda df, e, i=i: keep(df, f"{i}.node.{e}"))
-        alias, groups, several = {}, {}, {}
-        for n in comp.preorder:
-            key = list(comp.z) if n.parent is None else list(n.shared)
-            may_split = (rows or inst.rows)[n.edge] > chunk
-            a, g = build_alias(nodes[n.edge], key, _items(n), "w", chunk, may_split, not n.children and inst.relations[n.edge].semantics == "set")
-            several[n.edge] = may_split
-            alias[n.edge], groups[n.edge] = keep(a, f"{i}.alias.{n.edge}"), keep(g, f"{i}.groups.{n.edge}")
-        sizes = groups[comp.root]
-        parts.append(ComponentIndex(comp, nodes, sizes, alias, groups, several))
-    return PatternIndex(inst, plan, parts)
+    plan, spark = plan_pattern(inst.graph, z, rows, inst.tree), inst.spark
+    keep, several = keep or (lambda df, _: df), {e: n > chunk for e, n in (rows or inst.rows).items()}
+
+    def component(i: int, comp: ComponentPlan) -> ComponentIndex:
+        tables: dict[str, tuple[Future, Future]] = {}
+        with jobs(spark) as submit:
+
+            def node(df: DataFrame, e: str) -> DataFrame:
+                n = comp.node(e)
+                df = keep(df, f"{i}.node.{e}")
+                # a node's own tables need nothing from the nodes above it
+                pair = submit(lambda: build_alias(df, list(comp.z) if n.parent is None else list(n.shared), _items(n), "w", chunk, several[e], not n.children and inst.relations[e].semantics == "set"))
+                tables[e] = submit(lambda: keep(pair.result()[0], f"{i}.alias.{e}")), submit(lambda: keep(pair.result()[1], f"{i}.groups.{e}"))
+                return df
+
+            nodes = weighted_nodes(inst, comp, node)
+        alias, groups = {e: a.result() for e, (a, _) in tables.items()}, {e: g.result() for e, (_, g) in tables.items()}
+        edges = [n.edge for n in comp.preorder]
+        return ComponentIndex(comp, nodes, groups[comp.root], {e: alias[e] for e in edges}, {e: groups[e] for e in edges}, {e: several[e] for e in edges})
+
+    return PatternIndex(inst, plan, in_parallel(spark, [partial(component, i, comp) for i, comp in enumerate(plan.components)]))
 
 
 def settle(index: PatternIndex) -> PatternIndex:
@@ -86,7 +96,8 @@ def settle(index: PatternIndex) -> PatternIndex:
 
 def build_many(inst: JoinInstance, patterns: Iterable[Iterable[str]], **options) -> dict[frozenset[str], PatternIndex]:
     """One index for each distinct set of attributes, however many conditions use it."""
-    return {z: build_index(inst, z, **options) for z in dict.fromkeys(frozenset(p) for p in patterns)}
+    distinct = list(dict.fromkeys(frozenset(p) for p in patterns))
+    return dict(zip(distinct, in_parallel(inst.spark, [partial(build_index, inst, z, **options) for z in distinct]), strict=True))
 
 
 def conj_size(index: PatternIndex, requests: DataFrame) -> DataFrame:
@@ -115,9 +126,8 @@ def all_sizes(index: PatternIndex) -> DataFrame:
 
 def save_index(index: PatternIndex, path: str) -> None:
     """Tables as Parquet; the manifest is written last and marks the index as whole."""
-    for name, df in index.tables().items():
-        df.write.mode("overwrite").parquet(f"{path}/{name}")
     spark = index.parts[0].sizes.sparkSession
+    in_parallel(spark, [partial(df.write.mode("overwrite").parquet, f"{path}/{name}") for name, df in index.tables().items()])
     text = json.dumps({"plan": json.loads(index.plan.to_json()), "tables": list(index.tables()), "version": 1})
     spark.createDataFrame([(text,)], "value string").coalesce(1).write.mode("overwrite").text(f"{path}/manifest")
 

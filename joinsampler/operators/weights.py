@@ -3,12 +3,14 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from functools import partial
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.rng import BIG
-from ..plans.planner import ComponentPlan, plan_component
+from ..functions.scratch import in_parallel
+from ..plans.planner import ComponentPlan, NodePlan, plan_component
 from ..relation import MULT, JoinInstance
 
 
@@ -26,10 +28,12 @@ def weighted_nodes(inst: JoinInstance, comp: ComponentPlan, keep: Callable[[Data
 
     From the leaves up: a leaf weighs 1 (or its multiplicity), an inner tuple the product over its children of
     the total weight of their matching tuples. A tuple that misses a child is dead and is dropped, so that only
-    positive weights remain. ``keep`` may cut the lineage of each node's table.
+    positive weights remain. ``keep`` may cut the lineage of each node's table; it is called for all nodes of
+    one height at a time, from several threads.
     """
     out: dict[str, DataFrame] = {}
-    for n in reversed(comp.preorder):
+
+    def weigh(n: NodePlan) -> DataFrame:
         r = inst.relations[n.edge]
         df = r.df
         for a in n.shared:
@@ -42,7 +46,14 @@ def weighted_nodes(inst: JoinInstance, comp: ComponentPlan, keep: Callable[[Data
             df = df.withColumn("w", (F.col("w").cast("decimal(19,0)") * F.col(f"tot_{c}").cast("decimal(19,0)")).cast(BIG))
         extra = [f"{k}_{c}" for c in n.children for k in ("tot", "deg", "unit")]
         df = df.select(*n.attrs, "w", *extra)
-        out[n.edge] = keep(df, n.edge) if keep else df
+        return keep(df, n.edge) if keep else df
+
+    height: dict[str, int] = {}
+    for n in reversed(comp.preorder):
+        height[n.edge] = 1 + max((height[c] for c in n.children), default=-1)
+    for level in range(max(height.values()) + 1):
+        nodes = [n for n in comp.preorder if height[n.edge] == level]
+        out |= zip((n.edge for n in nodes), in_parallel(inst.spark, [partial(weigh, n) for n in nodes]) if keep else map(weigh, nodes), strict=True)
     return {n.edge: out[n.edge] for n in comp.preorder}
 
 

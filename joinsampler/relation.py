@@ -6,10 +6,11 @@ from collections.abc import Mapping
 from dataclasses import dataclass
 from functools import cached_property, reduce
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from .functions.scratch import in_parallel
 from .plans.hypergraph import JoinTree, SchemaGraph, build_join_tree
 
 MULT = "_mult"
@@ -57,10 +58,14 @@ class JoinInstance:
     def tree(self) -> JoinTree:
         return build_join_tree(self.graph)
 
+    @property
+    def spark(self) -> SparkSession:
+        return next(iter(self.relations.values())).df.sparkSession
+
     @cached_property
     def rows(self) -> dict[str, int]:
         """Rows of each relation; their sum is the input size."""
-        return {n: r.df.count() for n, r in self.relations.items()}
+        return dict(zip(self.relations, in_parallel(self.spark, [r.df.count for r in self.relations.values()]), strict=True))
 
     @property
     def size_in(self) -> int:
