@@ -13,14 +13,14 @@ from ..functions.scratch import keeper, materialize
 from ..functions.stats import chi_square_limit, chi_square_uniform
 from ..operators import baselines as B
 from ..operators.alias import alias_mass, build_alias, draw_cumulative, weighted_sample
-from ..operators.direct import access, block_by_bisect, block_by_prefix, build_direct, sample_direct
+from ..operators.direct import access, block_by_bisect, block_by_prefix, build_direct, build_direct_parts, sample_direct, sample_direct_parts
 from ..operators.dnf import DnfSampler, degree_by_pattern, pad_dnf
 from ..operators.enumerate import enumerate_conj, enumerate_dnf, report, report_dnf, schedule_table
 from ..operators.estimate import approx_aggregates, attach_payload, selectivity
 from ..operators.hardness import disjoint, disjointness_instance
-from ..operators.index import all_sizes, build_index, conj_size, load_index, save_index, settle
+from ..operators.index import all_sizes, build_index, build_many, conj_size, load_index, save_index, settle
 from ..operators.sample import sample_conj, sample_distinct, valid
-from ..operators.union import ExplicitSets, accept, estimate_union_size
+from ..operators.union import ExplicitSets, accept, coverage_steps, estimate_union_size
 from ..operators.weights import join_size, participation, weighted_nodes
 from ..plans.hypergraph import SchemaGraph, all_join_trees, build_join_tree, components, explain_patterns, find_z_path
 from ..plans.planner import plan_component
@@ -321,6 +321,17 @@ def direct_access_w2(spark, sf_dir):
     return access(da, spark.range(1, da.total + 1, 997).select(F.col("id").alias("t"))).select("t", "n", "sk", "seg", "ck", "ok", "op")
 
 
+@q(" UNION ALL ".join(f"SELECT CAST({i} AS BIGINT) AS op_id, CAST(CASE WHEN count(*) > 0 THEN 100 ELSE 0 END AS BIGINT) AS k, CAST(0 AS BIGINT) AS invalid FROM {J['w1']} WHERE o_custkey = 7 AND o_orderpriority = '1-URGENT' AND c_mktsegment = '{s}'" for i, s in enumerate(("MACHINERY", "HOUSEHOLD"))))
+def da_sample_case2_w1(spark, sf_dir):
+    inst = instance(spark, sf_dir, "w1")
+    req = _ask(spark, [(i, 7, "1-URGENT", s, 100) for i, s in enumerate(("MACHINERY", "HOUSEHOLD"))], "op_id long, ck long, op string, seg string, k long")
+    s = materialize(sample_direct_parts(build_direct_parts(inst, ["ck", "op", "seg"]), req, 11).withColumn("is_nil", F.lit(False)), "direct-draws")
+    asked = req.select("op_id", *(F.col(a).alias(f"q_{a}") for a in ("ck", "op", "seg")))
+    good = valid(s.join(asked, "op_id"), inst, {a: f"q_{a}" for a in ("ck", "op", "seg")}).groupBy("op_id").agg(F.count(F.lit(1)).alias("_good"))
+    got = req.select("op_id").join(s.groupBy("op_id").agg(F.count(F.lit(1)).alias("_k")), "op_id", "left").join(good, "op_id", "left")
+    return got.select("op_id", F.coalesce("_k", F.lit(0)).cast("long").alias("k"), (F.coalesce("_k", F.lit(0)) - F.coalesce("_good", F.lit(0))).cast("long").alias("invalid"))
+
+
 # unions ----------------------------------------------------------------------------------------------------------
 _U = "SELECT DISTINCT l_suppkey AS s, l_partkey AS e FROM lineitem WHERE l_suppkey < 8"
 
@@ -381,6 +392,14 @@ def union_size_estimate(spark, sf_dir):
     return spark.createDataFrame(out, "how string, n_distinct long, inside boolean")
 
 
+@q(f"SELECT CAST(count(DISTINCT e) AS BIGINT) AS n_distinct, true AS inside, true AS threshold_is_tighter FROM ({_U})")
+def union_size_coverage_w11(spark, sf_dir):
+    t, fam, ops = _trials(spark, sf_dir, 20_000, "gamma")
+    x, t = fam.exact(ops).first(), materialize(coverage_steps(t, 23), "coverage")
+    walk, threshold = (estimate_union_size(t, F.lit(x["total"]), how).first() for how in ("coverage", "gamma"))
+    return spark.createDataFrame([(x["distinct"], abs(walk["estimate"] - x["distinct"]) <= 5 * walk["std_error"], threshold["std_error"] < walk["std_error"])], "n_distinct long, inside boolean, threshold_is_tighter boolean")
+
+
 # disjunctions ----------------------------------------------------------------------------------------------------
 _W1D = ["c_mktsegment = 'BUILDING'", "o_orderpriority = '1-URGENT'", "l_returnflag = 'R'"]
 _W1F = ["o_orderpriority = '1-URGENT'", "o_orderpriority = '2-HIGH'"]
@@ -411,7 +430,7 @@ def _dnf_sample(name: str, k: int = 300) -> None:
 
     def run(spark, sf_dir):
         inst = instance(spark, sf_dir, inst_name)
-        d = DnfSampler(inst, [dnf], {p: build_index(inst, p, keep=keeper(f"{name}-{'-'.join(sorted(p))}")) for p in dnf.patterns})
+        d = DnfSampler(inst, [dnf], build_many(inst, dnf.patterns, keep=keeper(name)))
         s = materialize(d.sample(spark, k, 29), "dnf")
         total = d.sizes(spark).agg(F.sum("size")).first()[0]
         bad = s.count() - valid(s, inst).filter(dnf.column()).count()

@@ -4,12 +4,13 @@ from __future__ import annotations
 
 from collections.abc import Iterable
 from dataclasses import dataclass
+from functools import partial
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.rng import BIG, below, random60
-from ..functions.scratch import materialize
+from ..functions.scratch import in_parallel, materialize
 from ..plans.planner import ComponentPlan, plan_pattern
 from ..relation import JoinInstance
 from .primitives import bin_width, explode_draws, locate, prefix_sum, quotient
@@ -32,23 +33,36 @@ def build_direct(inst: JoinInstance, z: Iterable[str] = ()) -> DirectAccess:
     For patterns that one relation covers. The order is z, the root's other attributes, then each child's own in
     pre-order. Where a key starts is kept beside a child's tuples, so that no key is summed up in one task.
     """
-    z = tuple(sorted(z))
     plan = plan_pattern(inst.graph, z, None, inst.tree)
     if len(plan.components) != 1:
-        raise NotImplementedError("direct access serves patterns that one relation covers")
-    (comp,) = plan.components
+        raise NotImplementedError("several relations cover the pattern: use build_direct_parts")
+    return _build(inst, plan.components[0])
+
+
+def build_direct_parts(inst: JoinInstance, z: Iterable[str] = ()) -> list[DirectAccess]:
+    """Direct access for any feasible pattern: one structure for each component that the constants cut off."""
+    plan = plan_pattern(inst.graph, z, None, inst.tree)
+    return in_parallel(inst.spark, [partial(_build, inst, c) for c in plan.components])
+
+
+def _build(inst: JoinInstance, comp: ComponentPlan) -> DirectAccess:
+    z = tuple(sorted(comp.z))
     weighted, order, seen = weighted_nodes(inst, comp), [], set()
-    nodes, starts, widths = {}, {}, {}
+    orders: dict[str, list[str]] = {}
     for n in comp.preorder:
         new = [*(a for a in z if n.parent is None), *(a for a in n.attrs if a not in seen and (n.parent is not None or a not in z))]
         seen |= set(n.attrs)
         order += new
-        nodes[n.edge] = materialize(prefix_sum(weighted[n.edge], [*n.shared, *new], "w", "cum"), f"direct-{n.edge}")
-        widths[n.edge] = bin_width(nodes[n.edge])
-        if n.parent is not None and n.shared:
-            starts[n.edge] = materialize(nodes[n.edge].groupBy(*n.shared).agg(F.min("cum").cast(BIG).alias("start")), f"starts-{n.edge}")
-    total = int(nodes[comp.root].agg(F.coalesce(F.sum("w"), F.lit(0))).first()[0])
-    return DirectAccess(comp, order, nodes, starts, widths, total)
+        orders[n.edge] = [*n.shared, *new]
+
+    def table(e: str) -> tuple[DataFrame, int, DataFrame | None]:
+        rows, shared = materialize(prefix_sum(weighted[e], orders[e], "w", "cum"), f"direct-{e}"), comp.node(e).shared
+        start = materialize(rows.groupBy(*shared).agg(F.min("cum").cast(BIG).alias("start")), f"starts-{e}") if shared and e != comp.root else None
+        return rows, bin_width(rows), start
+
+    tables = dict(zip(orders, in_parallel(inst.spark, [partial(table, e) for e in orders]), strict=True))
+    total = int(tables[comp.root][0].agg(F.coalesce(F.sum("w"), F.lit(0))).first()[0])
+    return DirectAccess(comp, order, {e: t[0] for e, t in tables.items()}, {e: t[2] for e, t in tables.items() if t[2] is not None}, {e: t[1] for e, t in tables.items()}, total)
 
 
 def access(da: DirectAccess, ranks: DataFrame, rank: str = "t") -> DataFrame:
@@ -82,22 +96,29 @@ def block_by_prefix(da: DirectAccess, requests: DataFrame) -> DataFrame:
     return out.select("op_id", (F.col("_c") + 1).cast(BIG).alias("t1"), (F.col("_c") + F.col("_s")).cast(BIG).alias("t2"))
 
 
-def block_by_bisect(da: DirectAccess, requests: DataFrame) -> DataFrame:
-    """The same by binary search over direct access: each round is one batch of accesses for all requests."""
+def block_by_bisect(da: DirectAccess, requests: DataFrame, fan_out: int = 16) -> DataFrame:
+    """The same by search over direct access: each round is one batch of accesses for all requests and both ends.
+
+    ``fan_out`` 2 is binary search. A larger one asks for ``fan_out - 1`` ranks at once and needs fewer rounds,
+    which cost a job each, for more accesses. Requests with a null constant have no block.
+    """
     z = list(da.plan.z)
+    if not z:
+        return block_by_prefix(da, requests)
     key = lambda p: F.struct(*(F.col(f"{p}{a}") for a in z))
-    ends = []
-    for upper in (False, True):
-        p = requests.select("op_id", *(F.col(a).alias(f"q_{a}") for a in z)).withColumns({"lo": F.lit(1).cast("long"), "hi": F.lit(da.total + 1).cast("long")})
-        for _ in range(max(1, da.total).bit_length() + 1):
-            p = p.withColumn("t", F.shiftright(F.col("lo") + F.col("hi"), 1))
-            got = access(da, p.filter("lo < hi").select("op_id", "t")).select("op_id", *(F.col(a).alias(f"g_{a}") for a in z))
-            p = p.join(got, "op_id", "left")
-            right = (key("g_") <= key("q_")) if upper else (key("g_") < key("q_"))
-            p = p.select("op_id", *(f"q_{a}" for a in z), F.when((F.col("lo") < F.col("hi")) & right, F.col("t") + 1).otherwise(F.col("lo")).alias("lo"), F.when((F.col("lo") < F.col("hi")) & ~right, F.col("t")).otherwise(F.col("hi")).alias("hi"))
-            p = materialize(p, "bisect")
-        ends.append(p.select("op_id", F.col("lo").alias("t2" if upper else "t1")))
-    out = ends[0].join(ends[1], "op_id").filter("t1 < t2")
+    p = requests.dropna(subset=z).select("op_id", *(F.col(a).alias(f"q_{a}") for a in z), F.explode(F.array(F.lit(False), F.lit(True))).alias("upper"))
+    p = p.withColumns({"lo": F.lit(1).cast("long"), "hi": F.lit(da.total + 1).cast("long")})
+    kept, width = p.columns, da.total
+    while width > 0:  # all ranges are at most this wide
+        step = -(-width // fan_out)
+        # the wanted end is in [lo, hi]; ranks at multiples of the step that are still before it move lo behind them
+        asked = p.withColumn("t", F.explode(F.expr(f"filter(transform(sequence(1, {fan_out - 1}), i -> lo + i * {step}L - 1), t -> t < hi)")))
+        got = access(da, asked.select("op_id", "upper", "t", *(f"q_{a}" for a in z))).withColumns({f"g_{a}": F.col(a) for a in z})
+        before = F.when(F.col("upper"), key("g_") <= key("q_")).otherwise(key("g_") < key("q_"))
+        met = got.groupBy("op_id", "upper").agg(F.max(F.when(before, F.col("t") + 1)).alias("_lo"), F.min(F.when(~before, F.col("t"))).alias("_hi"))
+        p = p.join(met, ["op_id", "upper"], "left").withColumns({"lo": F.coalesce("_lo", "lo"), "hi": F.coalesce("_hi", "hi")}).select(*kept)
+        p, width = materialize(p, "bisect"), max(step - 1, width - (fan_out - 1) * step)
+    out = p.groupBy("op_id").agg(F.max(F.when(~F.col("upper"), F.col("lo"))).alias("t1"), F.max(F.when(F.col("upper"), F.col("lo"))).alias("t2")).filter("t1 < t2")
     return out.select("op_id", F.col("t1").cast(BIG).alias("t1"), (F.col("t2") - 1).cast(BIG).alias("t2"))
 
 
@@ -107,3 +128,46 @@ def sample_direct(da: DirectAccess, requests: DataFrame, seed: int, backend: str
     p = explode_draws(requests.select("op_id", "k").join(b, "op_id"))
     t = F.col("t1") + below(random60(seed, F.col("op_id"), F.col("draw"), "bucket", backend=backend), F.col("t2") - F.col("t1") + 1)
     return access(da, p.select("op_id", "draw", t.cast(BIG).alias("t")))
+
+
+def _blocks(parts: list[DirectAccess], requests: DataFrame) -> DataFrame:
+    """Requests with ``_start{i}`` and ``_size{i}`` of every component and ``_total``; those with an empty one drop out."""
+    p, total = requests, F.lit(1).cast(BIG)
+    for i, da in enumerate(parts):
+        z = list(da.plan.z)
+        root = da.nodes[da.plan.root].groupBy(*(F.col(a).alias(f"_z_{a}") for a in z)).agg(F.min("cum").cast(BIG).alias(f"_start{i}"), F.sum("w").cast(BIG).alias(f"_size{i}"))
+        p = p.join(root, [F.col(a) == F.col(f"_z_{a}") for a in z]).drop(*(f"_z_{a}" for a in z)) if z else p.crossJoin(F.broadcast(root.filter(f"_size{i} > 0")))
+        total = (total.cast("decimal(19,0)") * F.col(f"_size{i}").cast("decimal(19,0)")).cast(BIG)
+    return p.withColumn("_total", total)
+
+
+def access_parts(parts: list[DirectAccess], ranks: DataFrame) -> DataFrame:
+    """``ranks`` (z..., 1-based ``t`` within the selection) without z, and the attributes of each selection's t-th result.
+
+    The results of a selection are the product of what its components hold: the rank is split into one digit for
+    each, the first component's the most significant. A rank out of range or an empty selection gives no row.
+    """
+    z = sorted({a for da in parts for a in da.plan.z})
+    kept = [c for c in ranks.columns if c not in z]
+    return _digits(parts, _blocks(parts, ranks), kept)
+
+
+def _digits(parts: list[DirectAccess], p: DataFrame, kept: list[str]) -> DataFrame:
+    p, names = p.filter((F.col("t") >= 1) & (F.col("t") <= F.col("_total"))), {}
+    rest = (F.col("t") - 1).cast(BIG)
+    for i in reversed(range(len(parts))):
+        p = p.withColumn("_left", rest).withColumn(f"_k{i}", (F.col("_left") % F.col(f"_size{i}") + F.col(f"_start{i}") + 1).cast(BIG)).withColumn("_left", quotient(F.col("_left"), F.col(f"_size{i}")))
+        rest = F.col("_left")
+    p = p.select(*kept, *(f"_k{i}" for i in range(len(parts))))
+    for i, da in enumerate(parts):
+        p = access(da, p, f"_k{i}")
+        p = p.select(*(c for c in p.columns if c not in da.order), *(F.col(a).alias(f"_c{i}_{a}") for a in da.order))
+        names |= {a: f"_c{i}_{a}" for a in da.order}
+    return p.select(*kept, *(F.col(c).alias(a) for a, c in names.items()))
+
+
+def sample_direct_parts(parts: list[DirectAccess], requests: DataFrame, seed: int, backend: str = "xxhash64") -> DataFrame:
+    """op_id, draw, attributes: :func:`sample_direct` for any feasible pattern; empty selections give no row."""
+    p = explode_draws(_blocks(parts, requests))
+    t = below(random60(seed, F.col("op_id"), F.col("draw"), "bucket", backend=backend), F.col("_total")) + 1
+    return _digits(parts, p.withColumn("t", t.cast(BIG)), ["op_id", "draw"])

@@ -96,6 +96,27 @@ def _accept_arrow(trials: DataFrame, seed: int) -> DataFrame:
     return trials.mapInArrow(run, T.StructType([*trials.schema.fields, *new, T.StructField("accepted", T.BooleanType())]))
 
 
+def coverage_steps(trials: DataFrame, seed: int) -> DataFrame:
+    """Trials with ``steps``: sets drawn with replacement until one owns the element (comparator for size estimates).
+
+    The textbook coverage walk forgets which sets it has asked, so its count is geometric with mean m / owners and
+    no bound; the threshold's count has the same mean and never exceeds m.
+    """
+    from pyspark.sql import types as T
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            steps = []
+            for op, trial, ids, owners in zip(*(b.column(b.schema.get_field_index(n)).to_pylist() for n in ("op_id", "trial", "ids", "owners")), strict=True):
+                rng, own, n = np.random.default_rng([seed & 0xFFFFFFFF, op & 0xFFFFFFFFFFFF, trial, 1]), set(owners), 1
+                while ids[int(rng.integers(len(ids)))] not in own:
+                    n += 1
+                steps.append(n)
+            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(steps, pa.int64())], [*b.schema.names, "steps"])
+
+    return trials.mapInArrow(run, T.StructType([*trials.schema.fields, T.StructField("steps", T.LongType())]))
+
+
 def first_accepted(trials: DataFrame, quota: DataFrame) -> DataFrame:
     """The first ``k`` accepted trials of every operation in trial order, numbered ``draw``; quota: op_id, k.
 
@@ -158,8 +179,9 @@ def estimate_union_size(trials: DataFrame, total: Column, how: str = "gamma") ->
     """op_id, trials, estimate, std_error of the union's size from judged trials.
 
     ``gamma``: total * mean(gamma) / m, unbiased since the mean of 1 / owners over pairs is n / N. ``degree``:
-    total * mean(1 / owners). ``rate``: total * share of accepted trials.
+    total * mean(1 / owners). ``rate``: total * share of accepted trials. ``coverage``: as ``gamma``, with the
+    steps of :func:`coverage_steps`.
     """
-    x = {"gamma": F.col("gamma") / F.size("ids"), "degree": 1 / F.size("owners"), "rate": F.col("accepted").cast("int")}[how].cast("double")
+    x = {"gamma": F.col("gamma") / F.size("ids"), "degree": 1 / F.size("owners"), "rate": F.col("accepted").cast("int"), "coverage": F.col("steps") / F.size("ids")}[how].cast("double")
     n = total.cast("double")
     return trials.groupBy("op_id").agg(F.count(F.lit(1)).alias("trials"), (F.max(n) * F.avg(x)).alias("estimate"), (F.max(n) * F.coalesce(F.stddev_samp(x), F.lit(0.0)) / F.sqrt(F.count(F.lit(1)))).alias("std_error"))

@@ -4,7 +4,7 @@ from pyspark.sql import functions as F
 from joinsampler.condition import Dnf
 from joinsampler.functions.stats import chi_square_limit, chi_square_uniform
 from joinsampler.operators.baselines import baseline_rebuild, largest_feasible
-from joinsampler.operators.direct import access, block_by_prefix, build_direct
+from joinsampler.operators.direct import access, access_parts, block_by_bisect, block_by_prefix, build_direct, build_direct_parts, sample_direct_parts
 from joinsampler.operators.dnf import DnfSampler, pad_dnf
 from joinsampler.operators.enumerate import RandomEnumerator, enumerate_conj, enumerate_dnf, paced, report, report_dnf, schedule
 from joinsampler.operators.index import build_index, conj_size, settle
@@ -144,6 +144,9 @@ def test_direct_access_is_row_number(spark, tiny):
     assert len(set(rows)) == 8 == da.total
     blocks = {r["op_id"]: (int(r["t1"]), int(r["t2"])) for r in block_by_prefix(da, spark.createDataFrame([(1, 1), (2, 2), (3, 3)], "op_id long, A int")).collect()}
     assert blocks == {1: (1, 5), 2: (6, 8)}
+    asked = spark.createDataFrame([(1, 1), (2, 2), (3, 3), (4, None), (5, -1)], "op_id long, A int")
+    for fan_out in (2, 3, 16):
+        assert {r["op_id"]: (int(r["t1"]), int(r["t2"])) for r in block_by_bisect(da, asked, fan_out).collect()} == blocks
 
 
 def test_direct_access_through_a_shared_key(spark):
@@ -157,6 +160,26 @@ def test_direct_access_through_a_shared_key(spark):
     assert rows == sorted(tuple(r) for r in inst.full_join().select(*da.order).collect())
 
 
+def test_direct_access_over_several_components(spark, tiny):
+    """B fixed with parts of C and D: the selection is a product, and ranks run over it without gaps."""
+    parts = build_direct_parts(tiny, ["B", "C", "D"])
+    assert len(parts) > 1
+    one, two = {"B": 1, "C": 4, "D": 8}, {"B": 2, "C": 7, "D": 9}
+    ranks = [(i, *z.values(), t) for i, z in enumerate((one, two, {"B": 1, "C": 7, "D": 8}, {"B": None, "C": 4, "D": 8})) for t in range(5)]
+    got = access_parts(parts, spark.createDataFrame(ranks, "op_id long, B int, C int, D int, t long")).collect()
+    full = tiny.full_join()
+    for i, z in enumerate((one, two)):
+        want = full.filter(" and ".join(f"{a} = {v}" for a, v in z.items())).select("A", "B", "C", "D").collect()
+        mine = [r for r in got if r["op_id"] == i]
+        assert sorted(r["t"] for r in mine) == list(range(1, len(want) + 1))
+        assert sorted((r["A"], r["B"], r["C"], r["D"]) for r in mine) == sorted(map(tuple, want))
+    assert {r["op_id"] for r in got} == {0, 1}
+    req = spark.createDataFrame([(0, 1, 4, 8, 600), (1, 1, 7, 8, 9)], "op_id long, B int, C int, D int, k long")
+    counts = sample_direct_parts(parts, req, 3).groupBy("op_id", "A", "B", "C", "D").count()
+    assert [r["op_id"] for r in counts.collect()] == [0, 0]
+    assert chi_square_uniform(counts, 2) < chi_square_limit(1)
+
+
 def test_fallbacks_for_infeasible_patterns(spark, tiny):
     assert largest_feasible(tiny, {"C": 4, "D": 8}) in ({"C"}, {"D"})
     s = baseline_rebuild(tiny, {"C": 4, "D": 8}, 50, 3)

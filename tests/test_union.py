@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from joinsampler.condition import Dnf
 from joinsampler.functions.stats import chi_square_limit, chi_square_uniform
 from joinsampler.operators.hardness import disjoint, disjointness_instance
-from joinsampler.operators.union import ExplicitSets, accept, estimate_union_size, second_owner_misses
+from joinsampler.operators.union import ExplicitSets, accept, coverage_steps, estimate_union_size, second_owner_misses
 from joinsampler.plans.hypergraph import SchemaGraph
 
 SETS = [(1, 1), (1, 2), (1, 3), (1, 4), (2, 3), (2, 4), (2, 5), (3, 4)]
@@ -62,7 +62,8 @@ def test_acceptance_rate_and_estimates(spark, family):
     t = accept(family.trials(ops, spark.createDataFrame([(0, 8000)], "op_id long, k long"), 3, 1), 3).cache()
     rate = t.agg(F.avg(F.col("accepted").cast("int"))).first()[0]
     assert abs(rate - 5 / 8) < 0.03
-    for how in ("gamma", "degree", "rate"):
+    t = coverage_steps(t, 9).cache()
+    for how in ("gamma", "degree", "rate", "coverage"):
         e = estimate_union_size(t, F.lit(8), how).first()
         assert abs(e["estimate"] - 5) < 5 * e["std_error"]
 
