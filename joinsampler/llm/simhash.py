@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -162,12 +162,12 @@ def hex_digits(column: str = "fp"):
     return F.lower(F.lpad(F.hex(column), 16, "0"))
 
 
-def deduplicate(docs: DataFrame) -> DataFrame:
+def deduplicate(docs: DataFrame, find: Callable[[DataFrame], DataFrame] = near_duplicates) -> DataFrame:
     """The rows of ``docs`` that are the first document of their component; of repeated rows one stays.
 
-    All columns of ``docs`` are kept.
+    ``find`` gives doc_id, dg and component_id of every row. All columns of ``docs`` are kept.
     """
-    found = near_duplicates(docs)
+    found = find(docs)
     keep = found.filter("doc_id = component_id").groupBy("component_id").agg(F.min("dg").alias("_dg")).withColumnRenamed("component_id", "_id")
     keep = materialize(keep, "simhash-keep")
     key = keyed(docs).select("doc_id", "dg").columns
