@@ -22,13 +22,16 @@ def group_of(doc_id: np.ndarray, groups: int) -> np.ndarray:
 
 
 def with_groups(rows: DataFrame, groups: int) -> DataFrame:
-    """``rows`` (doc_id, dg, text) with ``g``. Plain multiplication would overflow: it is done in two halves."""
+    """``rows`` (doc_id, dg, text) with ``g``. Plain multiplication would overflow: it is done in two halves.
+
+    ``div`` and not ``/``, which rounds: the group must be that of :func:`group_of` for every doc_id.
+    """
     c = 0x9E3779B97F4A7C15
     lo, hi = c & 0xFFFFFFFF, c >> 32
     x0, x1 = "(doc_id & 4294967295L)", "shiftrightunsigned(doc_id, 32)"
     low = f"(cast({x0} as decimal(20,0)) * {lo}BD)"
     # bits 32.. of the product modulo 2**64
-    cross = f"cast((floor({low} / 4294967296BD) + cast({x0} as decimal(20,0)) * {hi}BD + cast({x1} as decimal(20,0)) * {lo}BD) % 4294967296BD as bigint)"
+    cross = f"cast((cast({low} div 4294967296BD as decimal(20,0)) + cast({x0} as decimal(20,0)) * {hi}BD + cast({x1} as decimal(20,0)) * {lo}BD) % 4294967296BD as bigint)"
     return rows.withColumn("g", F.expr(f"cast(shiftright({cross}, 1) % {groups} as int)"))
 
 
