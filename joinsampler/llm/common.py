@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import atexit
 import os
+import re
 import shutil
 import tempfile
 import uuid
@@ -14,6 +15,9 @@ from pyspark.sql.window import Window
 
 #: Unicode-independent word pattern: anything between ASCII white space.
 WORD = r"[^\x20\x09-\x0D]+"
+SPACES = r"[\x20\x09-\x0D]+"
+#: Bytes of a table up to which it may be broadcast.
+BROADCAST_BYTES = 64 << 20
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -21,9 +25,11 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def scratch_root(spark: SparkSession) -> str:
-    """The shared folder of the cluster; a temporary one only where none is configured (tests)."""
+    """The shared folder of the cluster. Where none is set, a temporary one, on a single machine only (tests)."""
     root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if not root:
+        if not re.fullmatch(r"local(\[.*\])?", spark.sparkContext.master):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         root = tempfile.mkdtemp(prefix="scratch-")
         atexit.register(shutil.rmtree, root, True)
         spark.sparkContext._conf.set("spark.checkpoint.dir", root)
@@ -46,6 +52,24 @@ def discard(df: DataFrame) -> None:
     where.getFileSystem(df.sparkSession._jsc.hadoopConfiguration()).delete(where, True)
 
 
+def small(df: DataFrame, size: Column) -> bool:
+    """Whether the sum of ``size`` (bytes of a row) over ``df`` allows a broadcast. The rows are counted, not estimated."""
+    return int(df.agg(F.sum(size.cast("long"))).first()[0] or 0) <= BROADCAST_BYTES
+
+
+def wrapped(docs: DataFrame, **helpers: Column) -> DataFrame:
+    """``docs`` as one struct column ``row`` beside ``helpers``, so that no column of theirs can clash with a helper.
+
+    ``select("row.*")`` gives them back.
+    """
+    return docs.select(F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("row"), *(c.alias(n) for n, c in helpers.items()))
+
+
+def document_key() -> dict[str, Column]:
+    """What :func:`keyed` calls ``doc_id`` and ``dg``, for :func:`wrapped`."""
+    return {"doc_id": F.coalesce(F.col("doc_id").cast("long"), F.lit(-(2**63))), "dg": F.xxhash64("text")}
+
+
 def text_bytes(docs: DataFrame, column: str = "text") -> int:
     """Bytes of all texts; one narrow aggregate, used to size buckets to the input."""
     return int(docs.agg(F.sum(F.octet_length(column))).first()[0] or 0)
@@ -64,6 +88,12 @@ def keyed(docs: DataFrame, columns: tuple[str, ...] = ("doc_id", "text")) -> Dat
     )
 
 
+def dealt(df: DataFrame, tasks: int, *keys: str) -> DataFrame:
+    """``df`` by ``keys`` in as many partitions as there is work for, if the session's number is below that."""
+    now = int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    return df.repartition(min(tasks, 100_000), *keys) if tasks > now else df
+
+
 def id_out(name: str = "doc_id") -> Column:
     return F.when(F.col(name) != -(2**63), F.col(name))
 

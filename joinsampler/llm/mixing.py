@@ -2,19 +2,19 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .common import WORD, materialize
+from .common import SPACES, materialize, small, wrapped
 
 LEVELS = ("domain", "lang", "source")
 #: Integer weights of the production mix; what is not listed weighs 1.
 WEIGHTS = {"domain": {"domain0": 4, "domain1": 3, "domain2": 2}, "lang": {"en": 5, "de": 2, "es": 2}, "source": {}}
-#: Leaves up to this number are broadcast; a larger tree is joined by shuffle.
-LEAVES_TO_BROADCAST = 100_000
-#: The partial epoch of a leaf is cut into this many hash ranges; only the one with the cut is sorted.
-BITS = 10
+#: The partial epoch of a leaf is cut into 2**STEP_BITS hash ranges, the one with the cut again, until it has RANGE documents.
+STEP_BITS, RANGE = 6, 200
 
 
 def source_domain(source: Column) -> Column:
@@ -69,6 +69,30 @@ def _seeded(seed: int, epoch: Column) -> Column:
     return F.conv(F.substring(F.md5(words), 1, 15), 16, 10).cast("long")
 
 
+def _tokens(text: Column) -> Column:
+    return F.size(F.array_remove(F.split(F.coalesce(text, F.lit("")), SPACES), "")).cast("long")
+
+
+def _cuts(facts: DataFrame, plan: DataFrame, order: Column, side: Callable[[DataFrame], DataFrame]) -> tuple[DataFrame, int]:
+    """(leaf, cut, base), bits: the range of the leading bits of ``order`` in which each leaf's quota ends, and the tokens before it.
+
+    Ranges are cut into 64 parts again and again, until the documents of one can be sorted anywhere: each round
+    sums the tokens of the parts of one range of every leaf, in one array for each leaf.
+    """
+    cuts, bits = plan.filter("rest > 0").select(*LEVELS, "whole", "rest", F.lit(0).cast("long").alias("cut"), F.lit(0).cast("long").alias("base")), 0
+    while True:
+        inside = facts.join(side(cuts), list(LEVELS)).withColumn("h", order).filter(F.shiftright("h", 60 - bits) == F.col("cut"))
+        sums = inside.groupBy(*LEVELS, "whole", "rest", "cut", "base", F.shiftright("h", 60 - bits - STEP_BITS).alias("part")).agg(F.sum("n_tokens").alias("t"), F.count(F.lit(1)).alias("n"))
+        parts = sums.groupBy(*LEVELS, "whole", "rest", "cut", "base").agg(F.array_sort(F.collect_list(F.struct("part", "t", "n"))).alias("parts"))
+        find = "aggregate(parts, struct(base as base, cast(null as bigint) as part, 0L as n), (a, x) -> if(a.part is not null, a, if(a.base + x.t >= rest, struct(a.base as base, x.part as part, x.n as n), struct(a.base + x.t as base, cast(null as bigint) as part, 0L as n))))"
+        bits += STEP_BITS
+        cuts = materialize(parts.withColumn("at", F.expr(find)).select(*LEVELS, "whole", "rest", F.col("at.part").alias("cut"), F.col("at.base").alias("base"), F.col("at.n").alias("n")), "mix-cut")
+        most = cuts.agg(F.max("n")).first()[0] or 0
+        cuts = cuts.drop("n")
+        if most <= RANGE or bits + STEP_BITS > 60:
+            return cuts, bits
+
+
 def mix(docs: DataFrame, budget_percent: int = 50, max_epochs: int = 2, seed: int = 7, weights: dict[str, dict[str, int]] = WEIGHTS) -> DataFrame:
     """The rows of ``docs`` that the mix takes, once an epoch, with ``epoch``, ``n_tokens`` and ``take_tokens``.
 
@@ -78,36 +102,45 @@ def mix(docs: DataFrame, budget_percent: int = 50, max_epochs: int = 2, seed: in
     count as often as they occur. An empty table or a zero budget takes nothing. All columns of ``docs`` are
     kept, but those named ``domain``, ``epoch``, ``n_tokens`` and ``take_tokens`` are replaced.
 
-    The text is never shuffled, except that of the 1/1024 of a leaf in which its quota ends.
+    Texts are split twice, to count tokens and to hand out whole epochs; only those of the few documents in the
+    range where a leaf's quota ends are shuffled. Equal (doc_id, text) rows are put in order as one.
     """
     docs = docs.drop("domain", "epoch", "n_tokens", "take_tokens")
-    kept = docs.columns
-    leaf = {"_lang": F.coalesce(F.col("lang").cast("string"), F.lit("unknown")), "_source": F.coalesce(F.col("source").cast("string"), F.lit("unknown"))}
-    rows = docs.withColumns(leaf).withColumns({"domain": source_domain(F.col("_source")), "n_tokens": F.coalesce(F.regexp_count("text", F.lit(WORD)), F.lit(0)).cast("long"), "_dg": F.md5(F.coalesce(F.col("text"), F.lit("")))})
-    names = [F.col("domain"), F.col("_lang").alias("lang"), F.col("_source").alias("source")]
-    facts = materialize(rows.select("doc_id", "_dg", *names, "n_tokens").filter("n_tokens > 0"), "mix-facts")
+    source = F.coalesce(F.col("source").cast("string"), F.lit("unknown"))
+    keys = {"doc_id": F.col("doc_id"), "domain": source_domain(source), "lang": F.coalesce(F.col("lang").cast("string"), F.lit("unknown")), "source": source}
+    digest = F.md5(F.coalesce(F.col("text"), F.lit("")))
+    facts = wrapped(docs, **keys, dg=digest, n_tokens=_tokens(F.col("text"))).drop("row").filter("n_tokens > 0")
+    facts = materialize(facts, "mix-facts")
     leaves = facts.groupBy(*LEVELS).agg(F.sum("n_tokens").alias("tokens"))
     plan = leaf_quotas(leaves, budget_percent, max_epochs, weights).join(leaves, list(LEVELS))
     plan = plan.select(*LEVELS, F.expr("quota div tokens").cast("int").alias("whole"), (F.col("quota") % F.col("tokens")).alias("rest"))
     plan = materialize(plan, "mix-plan")
-    small = plan.count() <= LEAVES_TO_BROADCAST
-    side = lambda p: F.broadcast(p) if small else p
+    light = small(plan, F.lit(64) + F.octet_length("domain") + F.octet_length("lang") + F.octet_length("source"))
+    side = lambda p: F.broadcast(p) if light else p
 
-    # where each leaf's last epoch ends: sums of hash ranges, then an order within one range
     order = _seeded(seed, F.col("whole"))
-    ranged = facts.join(side(plan.filter("rest > 0")), list(LEVELS)).withColumn("_h", order).withColumn("_range", F.shiftright("_h", 60 - BITS))
-    sums = ranged.groupBy(*LEVELS, "_range").agg(F.sum("n_tokens").alias("_t"), F.first("rest").alias("rest"))
-    base = sums.withColumn("_base", F.coalesce(F.sum("_t").over(Window.partitionBy(*LEVELS).orderBy("_range").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)))
-    cut = base.filter("_base < rest and _base + _t >= rest").select(*LEVELS, F.col("_range").alias("_cut"), "_base")
-    plan = materialize(plan.join(cut, list(LEVELS), "left"), "mix-cut")
-    plan = plan.select(F.col("domain"), F.col("lang").alias("_lang"), F.col("source").alias("_source"), "whole", "rest", "_cut", "_base")
-
-    rows = rows.filter("n_tokens > 0").join(side(plan), ["domain", "_lang", "_source"])
-    rows = rows.withColumn("_h", F.when(F.col("rest") > 0, order)).withColumn("_range", F.shiftright("_h", 60 - BITS))
-    taken = [*kept, "domain", "epoch", "n_tokens", "take_tokens"]
-    full = rows.withColumn("_last", F.when(F.col("_range") < F.col("_cut"), F.col("whole")).otherwise(F.col("whole") - 1))
-    full = full.filter("_last >= 0").withColumn("epoch", F.explode(F.sequence(F.lit(0), F.col("_last")))).withColumn("take_tokens", F.col("n_tokens")).select(*taken)
-    run = Window.partitionBy("domain", "_lang", "_source").orderBy("_h", "doc_id", "_dg").rowsBetween(Window.unboundedPreceding, -1)
-    edge = rows.filter("_range = _cut").withColumn("_before", F.col("_base") + F.coalesce(F.sum("n_tokens").over(run), F.lit(0)))
-    edge = edge.filter("_before < rest").withColumns({"epoch": F.col("whole"), "take_tokens": F.least(F.col("n_tokens"), F.col("rest") - F.col("_before"))}).select(*taken)
-    return full.unionByName(edge)
+    cuts, bits = _cuts(facts, plan, order, side)
+    rest = plan.join(cuts.select(*LEVELS, "cut", "base"), list(LEVELS), "left")
+    rest = materialize(rest, "mix-rest")
+
+    # the documents of the range with the cut, in order; equal rows are one with a count
+    edge = facts.join(side(rest.filter("cut is not null")), list(LEVELS)).withColumn("h", order).filter(F.shiftright("h", 60 - bits) == F.col("cut"))
+    edge = edge.groupBy(*LEVELS, "h", "doc_id", "dg", "n_tokens", "whole", "rest", "base").agg(F.count(F.lit(1)).alias("copies"))
+    run = Window.partitionBy(*LEVELS).orderBy("h", "doc_id", "dg").rowsBetween(Window.unboundedPreceding, -1)
+    edge = edge.withColumn("before", F.col("base") + F.coalesce(F.sum(F.col("n_tokens") * F.col("copies")).over(run), F.lit(0))).filter("before < rest")
+    edge = materialize(edge, "mix-edge")
+
+    outs = ["domain", "epoch", "n_tokens", "take_tokens"]
+    leaf = list(LEVELS)
+    full = wrapped(docs, **keys, n_tokens=_tokens(F.col("text"))).filter("n_tokens > 0").join(side(rest), leaf)
+    full = full.withColumn("last", F.col("whole") - F.when(F.shiftright(order, 60 - bits) < F.col("cut"), 0).otherwise(1)).filter("last >= 0")
+    full = full.withColumn("epoch", F.explode(F.sequence(F.lit(0), F.col("last")))).withColumn("take_tokens", F.col("n_tokens"))
+
+    near = wrapped(docs, **keys, dg=digest).join(side(rest.filter("cut is not null").select(*leaf, "whole", "cut")), leaf)
+    near = near.filter(F.shiftright(order, 60 - bits) == F.col("cut")).drop("whole", "cut").alias("x")
+    same = [F.col(f"x.{c}") == F.col(f"e.{c}") for c in (*leaf, "dg")] + [F.col("x.doc_id").eqNullSafe(F.col("e.doc_id"))]
+    near = near.join(edge.alias("e"), same).select("x.*", *(F.col(f"e.{c}") for c in ("n_tokens", "whole", "rest", "before")))
+    copy = F.row_number().over(Window.partitionBy(*leaf, "doc_id", "dg").orderBy(F.lit(0))) - 1
+    near = near.withColumn("before", F.col("before") + F.col("n_tokens") * copy).filter("before < rest")
+    near = near.withColumns({"epoch": F.col("whole"), "take_tokens": F.least(F.col("n_tokens"), F.col("rest") - F.col("before"))})
+    return full.select("row.*", *outs).unionByName(near.select("row.*", *outs))

@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 from .decontamination import WINDOW
-from .mixing import BITS, WEIGHTS
+from .mixing import WEIGHTS
 from .queries import URL_RULES
 from .window_dedup import WINDOW as WORDS
 
@@ -106,5 +106,4 @@ SELECT doc_id, domain, lang0, source0, whole, CAST(n_tokens AS BIGINT), CAST(lea
 
 
 def oracle_sql() -> dict[str, str]:
-    assert BITS <= 20
     return {"op1_substring_dedup": SUBSTRING, "op3_exact_topk": TOPK, "op4_source_mixing": _mixing(), "op5_url_filter": _url_filter(), "op8_decontamination": _decontamination()}

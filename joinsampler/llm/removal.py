@@ -10,6 +10,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .bytetext import pack, unpack
+from .common import dealt
 
 #: Bytes of text of one group of documents (by hash of the doc_id) that meets its removals in one task step.
 GROUP = 4 << 20
@@ -94,7 +95,8 @@ def apply_removals(rows: DataFrame, responses: DataFrame, groups: int, cut: Call
                 col.append(value)
         return pa.table([pa.array(ids, pa.int64()), *(pa.array(c, f.type) for c, f in zip(cols, fields, strict=True))], names=["doc_id", *(f.name for f in fields)])
 
-    return with_groups(rows, groups).groupBy("g").cogroup(responses.groupBy("g")).applyInArrow(run, f"doc_id long, {schema}")
+    tasks = -(-groups // 8)
+    return dealt(with_groups(rows, groups), tasks, "g").groupBy("g").cogroup(dealt(responses, tasks, "g").groupBy("g")).applyInArrow(run, f"doc_id long, {schema}")
 
 
 def group_count(total_bytes: int) -> int:

@@ -9,10 +9,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .common import with_rank
+from .common import materialize, with_rank
 
 #: Size classes keep this many leading bits, so that there are under 2**MANTISSA * 64 of them at any scale.
 MANTISSA = 10
+#: Rows of a group from which on it may be dealt to several tasks.
+HOT = 1000
 
 
 def plan_shards(classes: list[tuple[int, int, int]], shards: int) -> list[list[int]]:
@@ -52,8 +54,9 @@ def shard_documents(docs: DataFrame, shards: int = 8) -> DataFrame:
     the law is ``bytes``. Repeated rows keep a slot each; a null doc_id stays null. Slots count from 0 in each
     shard without gaps. An empty table gives an empty result. Extra columns are not read.
 
-    Only size classes (a bounded number) reach the driver. Texts are read once and never shuffled: their digest,
-    size and checksum are.
+    Only size classes (a bounded number) reach the driver. Texts are read and digested once, and never shuffled:
+    their digest, size and checksum are. Rows of a group that holds over a thousandth of all are dealt to several
+    tasks by salt; there are under a thousand such groups.
     """
     spark = docs.sparkSession
     rows = docs.select(
@@ -62,21 +65,25 @@ def shard_documents(docs: DataFrame, shards: int = 8) -> DataFrame:
         F.crc32(F.coalesce(F.col("text"), F.lit("")).cast("binary")).alias("text_crc32"),
         F.coalesce(F.sha2(F.col("text").cast("binary"), 256), F.lit("null")).alias("group_sha256"),
     )
-    groups = rows.groupBy("group_sha256").agg(F.sum("size").alias("bytes"))
-    scale = F.greatest(F.lit(0), F.length(F.bin("bytes")) - F.lit(MANTISSA)).cast("int")
-    groups = groups.withColumn("class", F.expr(f"shiftright(bytes, cast(greatest(0, length(bin(bytes)) - {MANTISSA}) as int))") + F.lit(1 << MANTISSA).cast("long") * scale)
+    rows = materialize(rows, "shard-rows")
+    total = rows.count()
+    groups = rows.groupBy("group_sha256").agg(F.sum("size").alias("bytes"), F.count(F.lit(1)).alias("members"))
+    scale = f"cast(greatest(0, length(bin(bytes)) - {MANTISSA}) as int)"
+    groups = materialize(groups.withColumn("class", F.expr(f"shiftright(bytes, {scale}) + {1 << MANTISSA}L * {scale}")), "shard-groups")
     classes = [(r["class"], r["n"], r["b"]) for r in groups.groupBy("class").agg(F.count(F.lit(1)).alias("n"), F.sum("bytes").alias("b")).orderBy(F.desc("class")).collect()]
-    n_rows = sum(n for _, n, _ in classes)
     plan = [(c, s, k) for (c, _, _), counts in zip(classes, plan_shards(classes, shards), strict=True) for s, k in enumerate(counts) if k]
     plan_df = spark.createDataFrame(plan, "class long, shard int, k long")
     upto = Window.partitionBy("class").orderBy("shard").rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    plan_df = plan_df.select("class", "shard", F.sum("k").over(upto).alias("hi"), (F.sum("k").over(upto) - F.col("k")).alias("lo"))
+    plan_df = plan_df.select("class", "shard", F.sum("k").over(upto).alias("hi"))
     where = F.xxhash64("group_sha256")
-    ranked = with_rank(groups.select("class", "group_sha256"), ["class"], where, [where, F.col("group_sha256")], n_rows, "rank")
+    ranked = with_rank(groups.select("class", "group_sha256", "members"), ["class"], where, [where, F.col("group_sha256")], sum(n for _, n, _ in classes), "rank")
     placed = ranked.join(F.broadcast(plan_df.groupBy("class").agg(F.collect_list(F.struct("hi", "shard")).alias("plan"))), "class")
-    placed = placed.select("group_sha256", F.expr("array_min(filter(plan, p -> p.hi > rank)).shard").alias("shard"))
-    total = rows.count()
+    hot = max(HOT, total // 1000)
+    salts = F.when(F.col("members") > hot, F.ceil(F.col("members") / hot)).otherwise(1).cast("int")
+    placed = placed.select("group_sha256", F.expr("array_min(filter(plan, p -> p.hi > rank)).shard").alias("shard"), F.explode(F.sequence(F.lit(0), salts - 1)).alias("salt"))
+    crowds = groups.filter(F.col("members") > hot).select("group_sha256", salts.alias("salts"))
     spread = F.xxhash64("doc_id", "text_crc32")
-    sharded = rows.join(placed, "group_sha256")
+    salted = rows.join(F.broadcast(crowds), "group_sha256", "left").withColumn("salt", F.pmod(spread, F.coalesce("salts", F.lit(1))).cast("int"))
+    sharded = salted.join(placed, ["group_sha256", "salt"]).drop("salt", "salts")
     out = with_rank(sharded, ["shard"], spread, [spread, F.col("doc_id"), F.col("group_sha256")], total, "slot")
     return out.select("doc_id", "size", "text_crc32", "group_sha256", F.lit("bytes").alias("law"), F.col("shard").cast("int"), F.col("slot").cast("long"), F.lit(None).cast("int").alias("grown_shard"))

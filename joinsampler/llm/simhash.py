@@ -1,8 +1,9 @@
-"""SimHash near-duplicates: balls of half the radius around half fingerprints meet in the middle."""
+"""SimHash near-duplicates: balls of half the radius around views of the fingerprints meet in the middle."""
 
 from __future__ import annotations
 
 from collections.abc import Callable, Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -10,13 +11,15 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import discard, id_out, keyed, materialize
+from .common import discard, document_key, id_out, keyed, materialize, wrapped
 from .components import connected
 
 SHINGLE = 3
 RADIUS = 3
-#: Fingerprints that share one half, from which on the keys around that half are linked through hubs.
+#: Fingerprints with the same bits in a view, from which on the keys around these are linked through hubs.
 CROWD = 60
+#: Bits of the two lower blocks of a fingerprint (the third has the rest); where a key has the number of its view.
+BLOCK, VIEW = 21, 44
 
 
 def fingerprint(text: str | None, shingle: int = SHINGLE) -> int:
@@ -52,14 +55,22 @@ def fingerprints(docs: DataFrame, shingle: int = SHINGLE) -> DataFrame:
     return keyed(docs).mapInArrow(run, "doc_id long, dg long, fp long")
 
 
-def _half(side: int) -> str:
-    return "(fp & 4294967295)" if side == 0 else "shiftrightunsigned(fp, 32)"
+def _views() -> list[tuple[str, str, int, int]]:
+    """(kept bits, left-out bits, width of both) of a fingerprint for each of the three blocks that can be left out."""
+    low = (1 << BLOCK) - 1
+    a, b, c = f"(fp & {low}L)", f"(shiftrightunsigned(fp, {BLOCK}) & {low}L)", f"shiftrightunsigned(fp, {2 * BLOCK})"
+    top = 64 - 2 * BLOCK
+    return [(f"({a} | shiftleft({b}, {BLOCK}))", c, 2 * BLOCK, top), (f"({a} | shiftleft({c}, {BLOCK}))", b, BLOCK + top, BLOCK), (f"shiftrightunsigned(fp, {BLOCK})", a, BLOCK + top, BLOCK)]
+
+
+def _ball(center: str, width: int) -> str:
+    return f"transform(sequence(-1, {width - 1}), b -> {center} ^ if(b < 0, 0L, shiftleft(1L, b)))"
 
 
 def _keys(nodes: DataFrame) -> DataFrame:
-    """key, fp: both halves of every fingerprint and all their variants within half the radius (one bit)."""
-    sides = [nodes.selectExpr("fp", f"explode(transform(sequence(-1, 31), b -> {side << 33}L + ({_half(side)} ^ if(b < 0, 0L, shiftleft(1L, b))))) as key") for side in (0, 1)]
-    return sides[0].unionByName(sides[1]).select("key", "fp")
+    """key, fp: the three views of every fingerprint and all their variants within half the radius (one bit)."""
+    sides = [nodes.selectExpr("fp", f"explode({_ball(f'({i << VIEW}L + {kept})', width)}) as key") for i, (kept, _, width, _) in enumerate(_views())]
+    return reduce(DataFrame.unionByName, sides).select("key", "fp")
 
 
 def _close(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -104,32 +115,37 @@ def _close(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def _hub_links(rows: DataFrame) -> DataFrame:
-    """Links around crowded keys, linear in their rows: variants of the other half are hubs.
+    """Links around crowded keys, linear in their rows: variants of the block that is left out are hubs.
 
-    At a hub, fingerprints with the bare half come from up to 2 changed bits, those whose half differs in one
-    bit from up to 1. All that a hub joins differ in at most ``RADIUS`` bits, one by one or through its centre.
+    At a hub, fingerprints whose kept bits are the key come from up to 2 changed bits, those that differ from it
+    in one bit from up to 1. All that a hub joins differ in at most ``RADIUS`` bits, one by one or through its
+    centre.
     """
-    rows = rows.selectExpr("key", "fp", f"if(key >= {1 << 33}L, {_half(1)}, {_half(0)}) = key % {1 << 33}L as bare", f"if(key >= {1 << 33}L, {_half(0)}, {_half(1)}) as other")
-    ones = "transform(sequence(0, 31), i -> struct(1 as d, other ^ shiftleft(1L, i) as v))"
-    twos = "flatten(transform(sequence(1, 31), i -> transform(sequence(0, i - 1), j -> struct(2 as d, other ^ shiftleft(1L, i) ^ shiftleft(1L, j) as v))))"
-    at = rows.selectExpr("key", "fp", "bare", f"explode(concat(array(struct(0 as d, other as v)), {ones}, if(bare, {twos}, array()))) as h").selectExpr("key", "h.v as v", "h.d as d", "bare", "fp")
-    hubs = at.groupBy("key", "v").agg(F.min(F.when(F.col("bare") & (F.col("d") <= 1), F.col("fp"))).alias("centre"), F.min(F.when(~F.col("bare") & (F.col("d") == 0), F.col("fp"))).alias("side"), F.count(F.lit(1)).alias("n"))
-    hubs = hubs.filter("n > 1 and (centre is not null or side is not null)").select("key", "v", "centre", "side")
-    met = at.join(hubs, ["key", "v"])
-    links = met.filter("centre is not null or bare or d = 0").select(F.coalesce("centre", "side").alias("a"), F.col("fp").alias("b"))
-    return links.filter("a <> b").distinct()
+    links = []
+    for i, (kept, other, _, width) in enumerate(_views()):
+        own = rows.filter(f"shiftright(key, {VIEW}) = {i}").selectExpr("key", "fp", f"{i << VIEW}L + {kept} = key as bare", f"{other} as other")
+        ones = f"transform(sequence(0, {width - 1}), i -> struct(1 as d, other ^ shiftleft(1L, i) as v))"
+        twos = f"flatten(transform(sequence(1, {width - 1}), i -> transform(sequence(0, i - 1), j -> struct(2 as d, other ^ shiftleft(1L, i) ^ shiftleft(1L, j) as v))))"
+        at = own.selectExpr("key", "fp", "bare", f"explode(concat(array(struct(0 as d, other as v)), {ones}, if(bare, {twos}, array()))) as h").selectExpr("key", "h.v as v", "h.d as d", "bare", "fp")
+        hubs = at.groupBy("key", "v").agg(F.min(F.when(F.col("bare") & (F.col("d") <= 1), F.col("fp"))).alias("centre"), F.min(F.when(~F.col("bare") & (F.col("d") == 0), F.col("fp"))).alias("side"), F.count(F.lit(1)).alias("n"))
+        hubs = hubs.filter("n > 1 and (centre is not null or side is not null)").select("key", "v", "centre", "side")
+        met = at.join(hubs, ["key", "v"])
+        links.append(met.filter("centre is not null or bare or d = 0").select(F.coalesce("centre", "side").alias("a"), F.col("fp").alias("b")).filter("a <> b").distinct())
+    return reduce(DataFrame.unionByName, links)
 
 
 def near_links(nodes: DataFrame, crowd: int = CROWD) -> DataFrame:
     """a, b: links among distinct fingerprints that connect exactly what differs in at most three bits.
 
-    If two fingerprints differ in at most 3 bits, one of their halves differs in at most 1, half the radius
-    rounded down: the balls of one bit around the halves meet there. Every link is verified on all 64 bits.
+    A radius of 3 has no whole half, and balls of 1 and 2 bits around 64 need 65 and 2,081 variants. So each
+    fingerprint has three views, one without each of its three blocks: of 3 differing bits at most 2 are in the
+    view that leaves out a block with one of them, and there the balls of half that radius, one bit, meet. That
+    makes 131 variants of 42 or 43 bits, sparse up to billions of fingerprints. Every link is verified on all bits.
     """
     keys = _keys(nodes)
-    halves = nodes.selectExpr(f"{_half(0)} as h", "fp").unionByName(nodes.selectExpr(f"{1 << 33}L + {_half(1)} as h", "fp"))
-    crowded = halves.groupBy("h").count().filter(F.col("count") > crowd)
-    crowded = materialize(crowded.selectExpr(f"explode(transform(sequence(-1, 31), b -> h ^ if(b < 0, 0L, shiftleft(1L, b)))) as key").distinct(), "simhash-crowded")
+    bare = reduce(DataFrame.unionByName, [nodes.selectExpr(f"{i << VIEW}L + {kept} as h", f"{width} as width") for i, (kept, _, width, _) in enumerate(_views())])
+    crowded = bare.groupBy("h").agg(F.count(F.lit(1)).alias("n"), F.max("width").alias("width")).filter(F.col("n") > crowd)
+    crowded = materialize(crowded.selectExpr("explode(transform(sequence(-1, width - 1), b -> h ^ if(b < 0, 0L, shiftleft(1L, b)))) as key").distinct(), "simhash-crowded")
     busy = not crowded.isEmpty()
     calm = keys.join(crowded, "key", "left_anti") if busy else keys
     links = calm.repartition("key").sortWithinPartitions("key", "fp").mapInArrow(_close, "a long, b long")
@@ -139,7 +155,7 @@ def near_links(nodes: DataFrame, crowd: int = CROWD) -> DataFrame:
 
 
 def near_duplicates(docs: DataFrame, shingle: int = SHINGLE) -> DataFrame:
-    """doc_id, dg, fp, component_id (the smallest doc_id of the component) for every row of ``docs``.
+    """doc_id, dg, fp, component_id (the smallest doc_id of the component), component_dg for every row of ``docs``.
 
     Documents link if their fingerprints differ in at most three bits. Null, empty and blank texts have
     fingerprint zero and link like any other. A null doc_id comes before all others. Repeated rows keep a row
@@ -147,15 +163,15 @@ def near_duplicates(docs: DataFrame, shingle: int = SHINGLE) -> DataFrame:
     are among distinct fingerprints.
     """
     fps = materialize(fingerprints(docs, shingle), "simhash-fp")
-    firsts = fps.groupBy("fp").agg(F.min("doc_id").alias("first"))
+    firsts = fps.groupBy("fp").agg(F.min(F.struct("doc_id", "dg")).alias("first"))
     links = materialize(near_links(fps.select("fp").distinct()), "simhash-links")
     roots = connected(links)
     mapped = firsts.join(roots.withColumnRenamed("node", "fp"), "fp", "left").withColumn("root", F.coalesce("root", "fp"))
     mapped = materialize(mapped, "simhash-classes")
     discard(links)
-    least = mapped.groupBy("root").agg(F.min("first").alias("component_id"))
-    classes = mapped.join(least, "root").select("fp", "component_id")
-    return fps.join(classes, "fp").select("doc_id", "dg", "fp", "component_id")
+    least = mapped.groupBy("root").agg(F.min("first").alias("least"))
+    classes = mapped.join(least, "root").select("fp", F.col("least.doc_id").alias("component_id"), F.col("least.dg").alias("component_dg"))
+    return fps.join(classes, "fp").select("doc_id", "dg", "fp", "component_id", "component_dg")
 
 
 def hex_digits(column: str = "fp"):
@@ -165,16 +181,13 @@ def hex_digits(column: str = "fp"):
 def deduplicate(docs: DataFrame, find: Callable[[DataFrame], DataFrame] = near_duplicates) -> DataFrame:
     """The rows of ``docs`` that are the first document of their component; of repeated rows one stays.
 
-    ``find`` gives doc_id, dg and component_id of every row. All columns of ``docs`` are kept.
+    ``find`` gives doc_id and dg of every row and of its component's first document. All columns of ``docs`` are kept.
     """
-    found = find(docs)
-    keep = found.filter("doc_id = component_id").groupBy("component_id").agg(F.min("dg").alias("_dg")).withColumnRenamed("component_id", "_id")
-    keep = materialize(keep, "simhash-keep")
-    key = keyed(docs).select("doc_id", "dg").columns
-    rows = docs.withColumns({"_id": F.coalesce(F.col("doc_id").cast("long"), F.lit(-(2**63))), "_dg": F.xxhash64("text")})
-    out = rows.join(keep, ["_id", "_dg"], "left_semi")
-    repeated = found.groupBy(*key).count().filter("count > 1").limit(1).count()
-    return (out.dropDuplicates(["_id", "_dg"]) if repeated else out).select(*docs.columns)
+    found = materialize(find(docs).select("doc_id", "dg", "component_id", "component_dg"), "simhash-found")
+    first = found.filter("doc_id = component_id and dg = component_dg").select("doc_id", "dg").distinct()
+    out = wrapped(docs, **document_key()).join(first, ["doc_id", "dg"], "left_semi")
+    repeated = found.groupBy("doc_id", "dg").count().filter("count > 1").limit(1).count()
+    return (out.dropDuplicates(["doc_id", "dg"]) if repeated else out).select("row.*")
 
 
 __all__ = ["deduplicate", "fingerprint", "fingerprints", "hex_digits", "id_out", "near_duplicates", "near_links"]

@@ -11,7 +11,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .bytetext import BASES, SLICE, U, mix64, pack, powers, span_hashes, text_slices, unpack
-from .common import keyed, materialize, text_bytes
+from .common import dealt, keyed, materialize, text_bytes
 from .removal import apply_removals, group_count, null_id, read_response, response, spans_of, with_groups
 from .suffix_array import repeated_starts
 
@@ -286,11 +286,12 @@ def remove_repeated_bytes(docs: DataFrame, width: int = WIDTH) -> DataFrame:
     total = text_bytes(docs)
     groups, buckets = group_count(total), max(8, -(-total // 80 // BUCKET))
     gathered = rows.mapInArrow(_gather(width, buckets, groups), "kind int, key int, blob binary")
-    found = materialize(gathered.groupBy("kind", "key").applyInArrow(_match_pieces(groups), "kind int, g int, n_bytes long, blob binary"), "suffix-found")
+    found = materialize(dealt(gathered, buckets, "kind", "key").groupBy("kind", "key").applyInArrow(_match_pieces(groups), "kind int, g int, n_bytes long, blob binary"), "suffix-found")
     asked = found.filter("kind = 2")
     arrays = max(8, -(-int(asked.agg(F.sum("n_bytes")).first()[0] or 0) // ARRAY))
-    pieces = with_groups(rows, groups).groupBy("g").cogroup(asked.select("g", "blob").groupBy("g")).applyInArrow(_fetch(width, arrays, groups), "kind int, key int, blob binary")
-    decided = pieces.groupBy("kind", "key").applyInArrow(_decide(width, groups), "g int, blob binary")
+    tasks = -(-groups // 8)
+    pieces = dealt(with_groups(rows, groups), tasks, "g").groupBy("g").cogroup(dealt(asked.select("g", "blob"), tasks, "g").groupBy("g")).applyInArrow(_fetch(width, arrays, groups), "kind int, key int, blob binary")
+    decided = dealt(pieces, arrays, "kind", "key").groupBy("kind", "key").applyInArrow(_decide(width, groups), "g int, blob binary")
     responses = found.filter("kind = 1").select("g", "blob").unionByName(decided)
 
     def cut(text: str | None, starts: np.ndarray) -> tuple:

@@ -10,7 +10,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 
 from .bytetext import BASES, U, find_words, pack, span_hashes, text_slices, unpack
-from .common import keyed, text_bytes
+from .common import dealt, keyed, text_bytes
 from .removal import apply_removals, group_count, null_id, response, spans_of
 
 WINDOW = 20
@@ -24,12 +24,17 @@ def _buckets(h: np.ndarray, n: int) -> np.ndarray:
 
 def _later(code: np.ndarray, h: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
     """(indexes of the first window of every hash, indexes of all windows with an earlier equal one)."""
-    order = np.argsort(h[0]) if len(h) == 1 else np.lexsort((h[1], h[0]))
-    change = np.zeros(max(0, len(order) - 1), bool)
-    for x in h:
-        x = x[order]
-        change |= x[1:] != x[:-1]
-    del x
+    order = np.argsort(h[0])
+    x, y = h[0][order], h[1][order]
+    change, other = x[1:] != x[:-1], y[1:] != y[:-1]
+    del x, y
+    if (other & ~change).any():  # the first hash met by chance
+        order = np.lexsort((h[1], h[0]))
+        x, y = h[0][order], h[1][order]
+        change, other = x[1:] != x[:-1], y[1:] != y[:-1]
+        change |= other
+        del x, y
+    del other
     first = np.concatenate([[0], np.flatnonzero(change) + 1])
     del change
     code = code[order]
@@ -49,8 +54,8 @@ def _later(code: np.ndarray, h: list[np.ndarray]) -> tuple[np.ndarray, np.ndarra
 class _Flush:
     """Windows of some documents of one task."""
 
-    def __init__(self, window: int, buckets: int, groups: int, wide: bool) -> None:
-        self.window, self.buckets, self.groups, self.wide = window, buckets, groups, wide
+    def __init__(self, window: int, buckets: int, groups: int) -> None:
+        self.window, self.buckets, self.groups = window, buckets, groups
         self.clear()
 
     def clear(self) -> None:
@@ -66,7 +71,7 @@ class _Flush:
         whole = np.flatnonzero(of[:n] == of[self.window - 1 :])
         if not len(whole):
             return
-        for k in range(1 + self.wide):
+        for k in range(2):
             words = span_hashes(buf, starts, ends, BASES[k])
             self.h[k].append(span_hashes(words, whole, whole + self.window, BASES[k] | 2))
         first_word = np.searchsorted(of, np.arange(len(off) - 1))
@@ -85,7 +90,7 @@ class _Flush:
         rank[order] = np.concatenate([[0], np.cumsum((ids[order][1:] != ids[order][:-1]) | (dgs[order][1:] != dgs[order][:-1]))])
         ids_r, dgs_r = np.empty_like(ids), np.empty_like(dgs)
         ids_r[rank], dgs_r[rank] = ids, dgs
-        h = [np.concatenate(x) for x in self.h[: 1 + self.wide]]
+        h = [np.concatenate(x) for x in self.h]
         code = rank[np.concatenate(self.doc)] << 32
         code |= np.concatenate(self.start)
         self.clear()
@@ -93,7 +98,7 @@ class _Flush:
         later_code = np.unique(code[later])
         g, blobs = response(ids_r[later_code >> 32], dgs_r[later_code >> 32], later_code & 0xFFFFFFFF, np.ones(len(later_code), np.int64), self.groups)
         kind, key = [1] * len(g), list(g)
-        bucket = _buckets(h[0][first], self.buckets)
+        bucket = _buckets(h[1][first], self.buckets)
         order = np.lexsort((code[first], bucket))
         first, bucket = first[order], bucket[order]
         cuts = np.concatenate([[0], np.flatnonzero(bucket[1:] != bucket[:-1]) + 1, [len(bucket)]])
@@ -106,19 +111,19 @@ class _Flush:
             step[1:] -= np.where(new[1:], 0, start[:-1])
             kind.append(0)
             key.append(int(bucket[s]))
-            blobs.append(pack(ids_r[doc[at]], dgs_r[doc[at]], np.diff(np.append(at, e - s)).astype(np.uint32), step.astype(np.uint32), *(x[own] for x in h)))
+            blobs.append(pack(ids_r[doc[at]], dgs_r[doc[at]], np.diff(np.append(at, e - s)).astype(np.uint32), step.astype(np.uint32), h[0][own], h[1][own].astype(np.uint8)))
         self.clear()
         return pa.RecordBatch.from_arrays([pa.array(kind, pa.int32()), pa.array(key, pa.int32()), pa.array(blobs, pa.binary())], ["kind", "key", "blob"])
 
 
-def _first_of_bucket(groups: int, wide: bool):
+def _first_of_bucket(groups: int):
     def run(t: pa.Table) -> pa.Table:
         ids, dgs, code, h = [], [], [], [[], []]
         base = 0
         blobs = t.column("blob").to_pylist()
         del t
         for raw in blobs:
-            i, d, counts, step, *hs = unpack(raw, np.int64, np.int64, np.uint32, np.uint32, *[np.uint64] * (1 + wide))
+            i, d, counts, step, *hs = unpack(raw, np.int64, np.int64, np.uint32, np.uint32, np.uint64, np.uint8)
             total = np.cumsum(step.astype(np.int64))
             at = np.cumsum(counts.astype(np.int64)) - counts
             start = total - np.repeat(total[at] - step[at], counts)
@@ -130,7 +135,7 @@ def _first_of_bucket(groups: int, wide: bool):
                 h[k].append(x)
         del blobs, raw
         ids, dgs, code = np.concatenate(ids), np.concatenate(dgs), np.concatenate(code)
-        h = [np.concatenate(x) for x in h[: 1 + wide]]
+        h = [np.concatenate(x) for x in h]
         order = np.lexsort((dgs, ids))
         rank = np.empty(len(order), np.int64)
         rank[order] = np.concatenate([[0], np.cumsum((ids[order][1:] != ids[order][:-1]) | (dgs[order][1:] != dgs[order][:-1]))])
@@ -154,17 +159,19 @@ def remove_repeated_windows(docs: DataFrame, window: int = WINDOW) -> DataFrame:
     repeated rows count as one and get the same result each; rows that share only the id are ordered by the hash
     of the text; a null doc_id comes first. An empty table gives an empty result; other columns are not read.
 
-    Windows are compared by hash: 64 bits, and 128 from a volume on at which 64 could meet by chance.
+    Windows are compared by two independent 64-bit hashes within a task. Between tasks the second one's top bits
+    choose the bucket, so that only windows of one bucket can be confused, and the first one and 8 more bits
+    travel: that a window goes by chance has an expectation of under 0.01 over 100 TB of text.
     A task first drops windows that repeat within what it has gathered, so that a window found in a third of all
-    rows reaches its bucket once for each task. Hashes travel as byte planes, one blob for each task and bucket.
+    rows reaches its bucket once for each million windows. Hashes travel as byte planes, one blob for each such
+    million and bucket; there are as many buckets as the volume of text needs.
     """
     rows = keyed(docs)
     total = text_bytes(docs)
     groups, buckets = group_count(total), max(8, -(-total // 6 // BUCKET))
-    wide = total > 1 << 34
 
     def gather(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        flush = _Flush(window, buckets, groups, wide)
+        flush = _Flush(window, buckets, groups)
         for batch in batches:
             ids, dgs = batch.column(0).to_numpy(), batch.column(1).to_numpy()
             for at, n, buf, off in text_slices(batch.column(2)):
@@ -176,14 +183,14 @@ def remove_repeated_windows(docs: DataFrame, window: int = WINDOW) -> DataFrame:
 
     gathered = rows.mapInArrow(gather, "kind int, key int, blob binary")
     # both kinds go by (kind, key): a response row only passes through
-    judge = _first_of_bucket(groups, wide)
+    judge = _first_of_bucket(groups)
 
     def by_key(t: pa.Table) -> pa.Table:
         if t.column("kind")[0].as_py() == 1:
             return pa.table({"g": t.column("key"), "blob": t.column("blob")})
         return judge(t)
 
-    responses = gathered.groupBy("kind", "key").applyInArrow(by_key, "g int, blob binary")
+    responses = dealt(gathered, buckets, "kind", "key").groupBy("kind", "key").applyInArrow(by_key, "g int, blob binary")
 
     def cut(text: str | None, starts: np.ndarray) -> tuple:
         words = (text or "").encode().split()

@@ -200,6 +200,36 @@ def test_top_k(spark):
     assert topk.top_k(df.filter("1 = 0"), F.col("vec_id") == 0).count() == 0
 
 
+@pytest.mark.parametrize("largest", [1e10, 1e16, 3e38, 1e200])
+def test_top_k_of_large_components(spark, monkeypatch, largest):
+    monkeypatch.setattr(topk, "STRIP", 16)
+    rng = np.random.default_rng(8)
+    vec = {i: [float(x) for x in rng.normal(size=3) * largest ** rng.random()] for i in range(120)}
+    vec[5] = [largest, -largest, 1.0]
+    got = defaultdict(list)
+    for r in topk.top_k(spark.createDataFrame([*vec.items()], "vec_id long, embedding array<double>"), F.col("vec_id") % 10 == 0, 4).collect():
+        got[r["query_id"]].append((r["rank"], r["vec_id"], r["score"]))
+    whole = {i: [int(np.floor(x * 1024)) for x in v] for i, v in vec.items()}
+    assert set(got) == set(range(0, 120, 10))
+    for query, found in got.items():
+        want = sorted((-sum(a * b for a, b in zip(whole[query], v, strict=True)), i) for i, v in whole.items() if i != query)[:4]
+        assert sorted(found) == [(k + 1, i, min(max(-s, -(2**63)), 2**63 - 1)) for k, (s, i) in enumerate(want)]
+
+
+def test_top_k_over_many_strips(spark, monkeypatch):
+    monkeypatch.setattr(topk, "STRIP", 32)
+    monkeypatch.setattr(topk, "BLOCK", 4)
+    rng = np.random.default_rng(9)
+    m = rng.normal(size=(1000, 8)) * rng.lognormal(size=(1000, 1))
+    whole = np.floor(m * 1024).astype(np.int64)
+    got = defaultdict(list)
+    for r in topk.top_k(spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(m)], "vec_id long, embedding array<double>"), F.col("vec_id") % 50 == 0, 5).collect():
+        got[r["query_id"]].append((r["rank"], r["vec_id"], r["score"]))
+    for query in range(0, 1000, 50):
+        want = sorted((-int(s), i) for i, s in enumerate(whole @ whole[query]) if i != query)[:5]
+        assert sorted(got[query]) == [(k + 1, i, -s) for k, (s, i) in enumerate(want)]
+
+
 @settings(max_examples=40, deadline=None)
 @given(st.lists(st.integers(1, 10**7), min_size=1, max_size=12), st.integers(2, 8))
 def test_longest_first_is_balanced(sizes, shards):
@@ -253,7 +283,7 @@ def test_chat(spark):
     rows = [(1, 0, "system", "be kind"), (1, 1, "ann", "hi"), (1, 2, "bob", None), (1, 3, None, "ho"), (1, 2, "bob", None), (2, 0, "system", "x"), (None, 0, "ann", "é"), (3, None, "ann", ""), (4, 600, "ann", "late"), (4, 1, "bob", "early")]
     df = spark.createDataFrame([(*r, 0) for r in rows], "conv_id long, turn long, role string, text string, part int")
     got = {(r["conv_id"], r["part"], r["speaker"]): r for r in chat.rotate_perspectives(df).collect()}
-    assert set(got) == {(1, 0, "ann"), (1, 0, "bob"), (1, 0, "unknown"), (None, 0, "ann"), (3, 0, "ann"), (4, 1, "ann"), (4, 0, "bob")}
+    assert set(got) == {(1, 0, "ann"), (1, 0, "bob"), (1, 0, "unknown"), (None, 0, "ann"), (3, 0, "ann"), (4, 0, "ann"), (4, 0, "bob")}
     r = got[1, 0, "ann"]
     assert r["rendered"] == "<|system|>\nbe kind<|end|>\n<|assistant|>\nhi<|end|>\n<|user name=bob|>\n<|end|>\n<|user name=unknown|>\nho<|end|>\n"
     assert [r["rendered"][a:b] for a, b in r["mask"]] == ["hi<|end|>\n"]
@@ -303,3 +333,28 @@ def test_quality_edges(spark, docs):
     assert {r[0] for r in out.select("quality_score").distinct().collect()} == {0.5}
     labels = spark.createDataFrame([(i, int(i != 9 and i != 10), 0) for i in range(12)] + [(None, 1, 0), (3, None, 0)], "doc_id long, quality int, toxic int")
     assert quality.score_documents(empty(docs), quality.train(docs, labels)).count() == 0
+
+
+CLASHES = ["rest", "whole", "_id", "_dg", "dg", "h", "row", "last", "cut", "copies", "first", "component_id", "quality_score", "_copy", "start"]
+
+
+def test_extra_columns_of_any_name(spark, docs):
+    """Columns with the names of helpers go through the operators that return rows of documents."""
+    rows = docs.select("doc_id", "text", "lang", "source", *(F.concat(F.lit(f"{c}-"), F.col("doc_id").cast("string")).alias(c) for c in CLASHES))
+    bench = spark.createDataFrame([(1, texts()[4][1])], "item_id long, text string")
+    for out in (mixing.mix(rows, 60, 2), simhash.deduplicate(rows), decontamination.remove_contaminated(rows, bench)):
+        got = out.collect()
+        assert got
+        for r in got:
+            assert all(r[c] == f"{c}-{r['doc_id']}" for c in CLASHES)
+
+
+def test_mixing_of_one_leaf(spark, monkeypatch):
+    """Nearly all rows in one leaf, cut in many rounds; repeated rows and one doc_id for many texts."""
+    monkeypatch.setattr(mixing, "RANGE", 2)
+    rows = [(i, "a b c " * (1 + i % 7), "en", "src1") for i in range(3000)] + [(7, "a b c " * (1 + i), "en", "src1") for i in range(40)] + [(9, "same here", "en", "src1")] * 30 + [(5000, "x", "de", "src2")]
+    df = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string").repartition(4)
+    for percent in (3, 50, 97):
+        got = mixing.mix(df, percent, 2).collect()
+        assert sum(r["take_tokens"] for r in got) == sum(len(t.split()) for _, t, _, _ in rows) * percent // 100
+        assert sum(r["take_tokens"] < r["n_tokens"] for r in got) <= 2
