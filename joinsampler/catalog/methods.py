@@ -15,12 +15,12 @@ from ..operators import baselines as B
 from ..operators.alias import alias_mass, build_alias, draw_cumulative, weighted_sample
 from ..operators.direct import access, block_by_bisect, block_by_prefix, build_direct, build_direct_parts, sample_direct, sample_direct_parts
 from ..operators.dnf import DnfSampler, degree_by_pattern, pad_dnf
-from ..operators.enumerate import enumerate_conj, enumerate_dnf, report, report_dnf, schedule_table
+from ..operators.enumerate import RandomEnumerator, enumerate_conj, enumerate_dnf, report, report_dnf, schedule_table
 from ..operators.estimate import approx_aggregates, attach_payload, selectivity
 from ..operators.hardness import disjoint, disjointness_instance
 from ..operators.index import all_sizes, build_index, build_many, conj_size, load_index, save_index, settle
 from ..operators.sample import sample_conj, sample_distinct, valid
-from ..operators.union import ExplicitSets, accept, coverage_steps, estimate_union_size
+from ..operators.union import ExplicitSets, accept, coverage_steps, estimate_union_size, first_accepted
 from ..operators.weights import join_size, participation, weighted_nodes
 from ..plans.hypergraph import SchemaGraph, all_join_trees, build_join_tree, components, explain_patterns, find_z_path
 from ..plans.planner import plan_component
@@ -192,11 +192,11 @@ def conj_size_w2_case2(spark, sf_dir):
     return conj_size(build_index(inst, ["n", "ck", "op"]), req).select("op_id", F.col("total").cast("long"))
 
 
-@q(f"SELECT l_orderkey * 100000 + l_partkey AS op_id, CAST(count(*) AS BIGINT) AS total FROM {J['w10']} WHERE l_orderkey < 500 GROUP BY l_orderkey, l_partkey, o_custkey, p_brand, c_mktsegment")
+@q(f"SELECT l_orderkey * 100000 + l_partkey AS op_id, CAST(count(*) AS BIGINT) AS total FROM {J['w10']} GROUP BY l_orderkey, l_partkey, o_custkey, p_brand, c_mktsegment")
 def conj_size_w10_case2(spark, sf_dir):
     inst = instance(spark, sf_dir, "w10")
     r = inst.relations
-    req = r["LI"].df.filter("ok < 500").select("ok", "pk").distinct().join(r["OR"].df.select("ok", "ck"), "ok").join(r["CU"].df.select("ck", "seg"), "ck").join(r["PA"].df.select("pk", "br"), "pk")
+    req = r["LI"].df.select("ok", "pk").distinct().join(r["OR"].df.select("ok", "ck"), "ok").join(r["CU"].df.select("ck", "seg"), "ck").join(r["PA"].df.select("pk", "br"), "pk")
     req = req.select((F.col("ok") * 100000 + F.col("pk")).alias("op_id"), "pk", "ok", "ck", "br", "seg")
     return conj_size(build_index(inst, ["pk", "ok", "ck", "br", "seg"]), req).select("op_id", F.col("total").cast("long"))
 
@@ -235,7 +235,18 @@ _conj("w3", ("pk",), "pk long", [(5,), (-1,), (7,)], 300, ["pk = 5", "false", "p
 _conj("w4", ("u",), "u long", [(8,), (-1,)], 400, ["user_id = 8", "false"], "sample_conj_case1_w4")
 _conj("w1", ("ck", "op", "seg"), "ck long, op string, seg string", [(7, "1-URGENT", "MACHINERY"), (7, "1-URGENT", "HOUSEHOLD")], 200, [f"o_custkey = 7 AND o_orderpriority = '1-URGENT' AND c_mktsegment = '{s}'" for s in ("MACHINERY", "HOUSEHOLD")], "sample_conj_case2_w1")
 _conj("w2", ("ck", "n", "op"), "ck long, n int, op string", [(7, n, "2-HIGH") for n in (3, 18)], 200, [f"o_custkey = 7 AND o_orderpriority = '2-HIGH' AND c_nationkey = {n}" for n in (3, 18)], "sample_conj_case2_w2")
-_conj("w10", ("br", "ck", "ok", "pk", "seg"), "br string, ck long, ok long, pk long, seg string", [("Brand#11", 1, 1, 1, "BUILDING")], 50, ["p_brand = 'Brand#11' AND o_custkey = 1 AND l_orderkey = 1 AND l_partkey = 1 AND c_mktsegment = 'BUILDING'"], "sample_conj_case2_w10")
+_W10Z = {"pk": "l_partkey", "ok": "l_orderkey", "ck": "o_custkey", "br": "p_brand", "seg": "c_mktsegment"}
+
+
+@q(f"""WITH j AS (SELECT n_regionkey AS op_id, {", ".join(f"{c} AS {a}" for a, c in _W10Z.items())} FROM {J["w10"]}), f AS (SELECT op_id, arg_min(j, (ok, pk)) AS j FROM j GROUP BY 1)
+SELECT CAST(f.op_id AS BIGINT) AS op_id, CAST(count(*) AS BIGINT) AS size, CAST(50 AS BIGINT) AS k, CAST(0 AS BIGINT) AS nil, CAST(0 AS BIGINT) AS invalid FROM f JOIN j ON {" AND ".join(f"f.j.{a} = j.{a}" for a in _W10Z)} GROUP BY 1""")
+def sample_conj_case2_w10(spark, sf_dir):
+    """Seven relations; one request for each region, from the first result of the join there."""
+    inst, z = instance(spark, sf_dir, "w10"), sorted(_W10Z)
+    ix = build_index(inst, z, keep=keeper("case2-w10"))
+    req = inst.full_join().groupBy("cr").agg(F.min(F.struct("ok", "pk", *(a for a in z if a not in ("ok", "pk")))).alias("f"))
+    req = materialize(req.select(F.col("cr").cast("long").alias("op_id"), *(F.col(f"f.{a}").alias(a) for a in z), F.lit(50).cast("long").alias("k")), "requests-w10")
+    return _facts(inst, sample_conj(ix, req, 42), conj_size(ix, req), req, ix.z)
 
 
 @q(f"SELECT CAST(count(*) AS BIGINT) AS cells, CAST(200 * count(*) AS BIGINT) AS draws, true AS uniform, CAST(0 AS BIGINT) AS outside FROM {J['w4']} WHERE user_id = 8 AND event_type = 'click' AND o_orderpriority = '1-URGENT'")
@@ -290,18 +301,33 @@ def da_block_bisect_w4(spark, sf_dir):
     return block_by_bisect(da, req).select(F.col("op_id").alias("u"), F.col("t1").cast("long"), F.col("t2").cast("long"))
 
 
-@q(f"SELECT t, pk, ok1, ok2 FROM (SELECT *, row_number() OVER (ORDER BY pk, ok1, ok2) AS t FROM {J['w3']}) WHERE t % 9973 = 1")
+def _ends(da, inst: JoinInstance, cols: list[str]) -> DataFrame:
+    """The first and the last result of every selection that has any, by direct access at the ends of its block."""
+    z = list(da.plan.z)
+    asked = inst.relations[da.plan.root].df.select(*z).distinct().withColumn("op_id", F.xxhash64(*z))
+    blocks = block_by_prefix(da, asked)
+    ranks = blocks.select(F.explode(F.array("t1", "t2")).cast("long").alias("t")).distinct()
+    return access(da, ranks).select("t", *cols)
+
+
+def _ends_sql(cols: dict[str, str], z: list[str], join: str) -> str:
+    by, order = ", ".join(cols[a] for a in z), ", ".join(cols.values())
+    one = f"SELECT {', '.join(f'{c} AS {a}' for a, c in cols.items())}, row_number() OVER (ORDER BY {order}) AS t, row_number() OVER (PARTITION BY {by} ORDER BY {order}) AS first, count(*) OVER (PARTITION BY {by}) AS n FROM {join}"
+    return f"SELECT t, {', '.join(cols)} FROM ({one}) WHERE first = 1 OR first = n"
+
+
+@q(_ends_sql({"pk": "pk", "ok1": "ok1", "ok2": "ok2"}, ["pk"], J["w3"]))
 def direct_access_w3(spark, sf_dir):
-    da = build_direct(instance(spark, sf_dir, "w3"), ["pk"])
-    ranks = spark.range(1, da.total + 1, 9973).select(F.col("id").alias("t"))
-    return access(da, ranks).select("t", "pk", "ok1", "ok2")
+    inst = instance(spark, sf_dir, "w3")
+    return _ends(build_direct(inst, ["pk"]), inst, ["pk", "ok1", "ok2"])
 
 
-@q(f"SELECT t, u, eid, et, ok, op FROM (SELECT user_id AS u, event_id AS eid, event_type AS et, o_orderkey AS ok, o_orderpriority AS op, row_number() OVER (ORDER BY user_id, event_id, event_type, o_orderkey, o_orderpriority) AS t FROM {J['w4']}) WHERE t % 1009 = 1")
+@q(_ends_sql({"u": "user_id", "eid": "event_id", "et": "event_type", "ok": "o_orderkey", "op": "o_orderpriority"}, ["u"], J["w4"]))
 def direct_access_w4(spark, sf_dir):
-    da = build_direct(instance(spark, sf_dir, "w4"), ["u"])
-    assert da.order in (["u", "eid", "et", "ok", "op"], ["u", "ok", "op", "eid", "et"]), da.order
-    return access(da, spark.range(1, da.total + 1, 1009).select(F.col("id").alias("t"))).select("t", "u", "eid", "et", "ok", "op")
+    inst = instance(spark, sf_dir, "w4")
+    da = build_direct(inst, ["u"])
+    assert da.order == ["u", "eid", "et", "ok", "op"], da.order
+    return _ends(da, inst, ["u", "eid", "et", "ok", "op"])
 
 
 @q(f"""WITH a AS (SELECT pk, ok1, ok2, row_number() OVER (ORDER BY pk, ok1, ok2) AS t FROM {J["w3"]}), b AS (SELECT min(t) AS t1, max(t) AS t2 FROM a WHERE pk = 5),
@@ -312,13 +338,14 @@ def da_sample_replay_w3(spark, sf_dir):
     return sample_direct(da, _ask(spark, [(0, 5, 40)], "op_id long, pk long, k long"), 9, "portable").select("draw", "pk", "ok1", "ok2")
 
 
-@q(f"SELECT t, n, sk, seg, ck, ok, op FROM (SELECT s_nationkey AS n, s_suppkey AS sk, c_custkey AS ck, c_mktsegment AS seg, o_orderkey AS ok, o_orderpriority AS op, row_number() OVER (ORDER BY s_nationkey, s_suppkey, c_custkey, c_mktsegment, o_orderkey, o_orderpriority) AS t FROM {J['w2']}) WHERE t % 997 = 1")
+@q(_ends_sql({"n": "s_nationkey", "sk": "s_suppkey", "ck": "c_custkey", "seg": "c_mktsegment", "ok": "o_orderkey", "op": "o_orderpriority"}, ["n", "sk"], J["w2"]))
 def direct_access_w2(spark, sf_dir):
     """Three levels of descent; nations are keys that many tuples share."""
     inst = instance(spark, sf_dir, "w2")
-    da = build_direct(JoinInstance({e: inst.relations[e] for e in ("SU", "CU", "OR")}), ["n", "sk"])
+    inst = JoinInstance({e: inst.relations[e] for e in ("SU", "CU", "OR")})
+    da = build_direct(inst, ["n", "sk"])
     assert da.order == ["n", "sk", "ck", "seg", "ok", "op"], da.order
-    return access(da, spark.range(1, da.total + 1, 997).select(F.col("id").alias("t"))).select("t", "n", "sk", "seg", "ck", "ok", "op")
+    return _ends(da, inst, ["n", "sk", "ck", "seg", "ok", "op"])
 
 
 @q(" UNION ALL ".join(f"SELECT CAST({i} AS BIGINT) AS op_id, CAST(CASE WHEN count(*) > 0 THEN 100 ELSE 0 END AS BIGINT) AS k, CAST(0 AS BIGINT) AS invalid FROM {J['w1']} WHERE o_custkey = 7 AND o_orderpriority = '1-URGENT' AND c_mktsegment = '{s}'" for i, s in enumerate(("MACHINERY", "HOUSEHOLD"))))
@@ -343,7 +370,7 @@ def _union_query(mode: str):
         ops, quota = _ask(spark, [(0, i) for i in range(8)], "op_id long, set_id long"), _ask(spark, [(0, 400)], "op_id long, k long")
         s = materialize(fam.sample(ops, quota, 17, mode), "union")
         x = fam.exact(ops).first()
-        t = accept(fam.trials(ops, _ask(spark, [(0, 3000)], "op_id long, k long"), 18, 1, ), 18, mode)
+        t = fam.judged(ops, _ask(spark, [(0, 3000)], "op_id long, k long"), 18, 1, mode)
         r = t.agg(F.avg(F.col("accepted").cast("int")).alias("rate"), F.count(F.lit(1)).alias("n")).first()
         p = x["distinct"] / x["total"]
         near = abs(r["rate"] - p) < 5 * (p * (1 - p) / r["n"]) ** 0.5 + 1e-9
@@ -354,7 +381,7 @@ def _union_query(mode: str):
 
 
 _USQL = f"SELECT CAST(8 AS BIGINT) AS m, CAST(count(*) AS BIGINT) AS total, CAST(count(DISTINCT e) AS BIGINT) AS n_distinct, CAST(400 AS BIGINT) AS k, CAST(0 AS BIGINT) AS outside, true AS rate_fits FROM ({_U})"
-for _m, _k in (("degree", "union_baseline_w11"), ("gamma", "union_gamma_w11"), ("gamma_arrow", "union_gamma_arrow_w11")):
+for _m, _k in (("degree", "union_baseline_w11"), ("lookup", "union_lookup_w11"), ("gamma", "union_gamma_w11"), ("gamma_arrow", "union_gamma_arrow_w11")):
     q(_USQL, _k)(_union_query(_m))
 
 
@@ -372,13 +399,32 @@ def gamma_mean_by_degree(spark, sf_dir):
     return g.select("owners", fits.alias("mean_fits"), ((F.col("lo") >= 1) & (F.col("hi") <= 8)).alias("in_range"))
 
 
-@q("SELECT true AS degree_asks_m_each, true AS gamma_per_sample_under_2m, true AS gamma_not_more")
-def union_probe_cost(spark, sf_dir):
-    cost = {}
-    for mode in ("gamma", "degree"):
-        t, _, _ = _trials(spark, sf_dir, 5_000, mode)
-        cost[mode] = t.agg(F.sum("probes") / F.sum(F.col("accepted").cast("int")), F.min("probes"), F.max("probes")).first()
-    return spark.createDataFrame([(cost["degree"][1] == cost["degree"][2] == 8, cost["gamma"][0] <= 16, cost["gamma"][0] <= cost["degree"][0] * 1.05)], "degree_asks_m_each boolean, gamma_per_sample_under_2m boolean, gamma_not_more boolean")
+_SWEEP = (2, 8, 32, 128)
+
+
+@q(f"""WITH s AS (SELECT DISTINCT l_suppkey AS s, l_partkey AS e FROM lineitem), o AS (SELECT m, unnest(range(m)) AS s FROM (VALUES {", ".join(f"({m})" for m in _SWEEP)}) t(m)),
+u AS (SELECT CAST(m AS VARCHAR) AS op, m, s.e FROM o JOIN s USING (s) UNION ALL SELECT 'equal', 16, e FROM s, range(16) WHERE s = 1 UNION ALL SELECT 'apart', 16, e FROM (SELECT DISTINCT e FROM s))
+SELECT op, CAST(m AS BIGINT) AS m, CAST(count(*) AS BIGINT) AS total, CAST(count(DISTINCT e) AS BIGINT) AS n_distinct, CAST(200 AS BIGINT) AS k, true AS rate_fits, true AS lookups_fit FROM u GROUP BY ALL""")
+def union_probe_sweep_w11(spark, sf_dir):
+    """Lookups made for a sample, for growing numbers of sets, equal sets and disjoint sets: about 2 m at most, whatever N / n is."""
+    sets = supplier_parts(spark, sf_dir)
+    equal = sets.filter("set_id = 1").select((F.explode(F.sequence(F.lit(0), F.lit(15))) + 1_000_000).alias("set_id"), "elem")
+    apart = sets.select((F.pmod("elem", F.lit(16)) + 2_000_000).alias("set_id"), "elem").distinct()
+    fam = ExplicitSets(materialize(sets.unionByName(equal).unionByName(apart), "sets"))
+    lists = {str(m): range(m) for m in _SWEEP} | {"equal": range(1_000_000, 1_000_016), "apart": range(2_000_000, 2_000_016)}
+    ops = _ask(spark, [(i, s) for i, ids in enumerate(lists.values()) for s in ids], "op_id long, set_id long")
+    x = fam.exact(ops).collect()
+    t = materialize(fam.judged(ops, _ask(spark, [(i, 3000) for i in range(len(lists))], "op_id long, k long"), 19, 1), "judged")
+    cost = {r["op_id"]: r for r in t.groupBy("op_id").agg(F.avg("probes").alias("probes"), F.avg(F.col("accepted").cast("int")).alias("rate"), F.count(F.lit(1)).alias("n")).collect()}
+    k = {r["op_id"]: r["count"] for r in first_accepted(t, _ask(spark, [(i, 200) for i in range(len(lists))], "op_id long, k long")).groupBy("op_id").count().collect()}
+    names, rows = list(lists), []
+    for r in x:
+        c, p = cost[r["op_id"]], r["distinct"] / r["total"]
+        near = abs(c["rate"] - p) < 5 * (p * (1 - p) / c["n"]) ** 0.5 + 1e-9
+        # rounds double, so that up to twice the sets asked one by one are looked up: 2 (m + N / n) a sample
+        fits = c["probes"] / c["rate"] <= 1.15 * 2 * (r["m"] + r["total"] / r["distinct"])
+        rows.append((names[r["op_id"]], r["m"], r["total"], r["distinct"], k[r["op_id"]], bool(near), bool(fits)))
+    return spark.createDataFrame(rows, "op string, m long, total long, n_distinct long, k long, rate_fits boolean, lookups_fit boolean")
 
 
 @q(f"SELECT how, CAST(n AS BIGINT) AS n_distinct, true AS inside FROM (SELECT count(DISTINCT e) AS n FROM ({_U})), (VALUES ('gamma'), ('degree'), ('rate')) t(how)")
@@ -522,19 +568,14 @@ def enumeration_schedule(spark, sf_dir):
 
 
 # hardness, baselines -----------------------------------------------------------------------------------------------
-_PAIRS = [(a, b) for a in range(4) for b in range(a + 1, 5)]
+_PAIRS = [(1, 2), (3, 4), (5, 6), (7, 8)]
 
 
-@q(f"SELECT a, b, NOT EXISTS (SELECT 1 FROM lineitem x JOIN lineitem y ON x.l_partkey = y.l_partkey WHERE x.l_suppkey = a AND y.l_suppkey = b AND x.l_partkey % 40 = a AND y.l_partkey % 40 <= b) AS disjoint FROM (SELECT CAST(p AS BIGINT) AS a, CAST(r AS BIGINT) AS b FROM (VALUES {_case(_PAIRS)}) t(p, r))")
+@q(f"SELECT a, b, NOT EXISTS (SELECT 1 FROM lineitem x JOIN lineitem y ON x.l_partkey = y.l_partkey WHERE x.l_suppkey = a AND y.l_suppkey = b) AS disjoint FROM (SELECT CAST(p AS BIGINT) AS a, CAST(r AS BIGINT) AS b FROM (VALUES {_case(_PAIRS)}) t(p, r))")
 def disjoint_pairs(spark, sf_dir):
-    s = supplier_parts(spark, sf_dir)
-    # small overlapping sets: the parts of a supplier in some residue classes, a different family on either side
-    left = s.filter("elem % 40 = set_id").select("set_id", "elem")
-    right = s.filter("elem % 40 <= set_id").select((F.col("set_id") + 1000).alias("set_id"), "elem")
-    sets = materialize(left.filter("set_id < 5").unionByName(right.filter("set_id < 1005")), "families")
-    g = SchemaGraph.of({"AX": "AX", "XB": "XB"})
-    inst = disjointness_instance(sets, g, "AB", ["A", "X", "B"])
-    return spark.createDataFrame([(a, b, disjoint(inst, "AB", ["A", "X", "B"], a, b + 1000)) for a, b in _PAIRS], "a long, b long, disjoint boolean")
+    """Whether the parts of two suppliers meet, each pair by one sample of the reduction over all suppliers."""
+    inst = disjointness_instance(supplier_parts(spark, sf_dir), SchemaGraph.of({"AX": "AX", "XB": "XB"}), "AB", ["A", "X", "B"])
+    return spark.createDataFrame([(a, b, disjoint(inst, "AB", ["A", "X", "B"], a, b)) for a, b in _PAIRS], "a long, b long, disjoint boolean")
 
 
 def _baseline_facts(spark, inst: JoinInstance, s: DataFrame, cond: dict, k: int) -> DataFrame:
@@ -656,12 +697,47 @@ def join_trees_example1(spark, sf_dir):
     return spark.createDataFrame([(len(trees), all(t.verify() for t in trees))], "trees long, all_valid boolean")
 
 
-@q(f"SELECT true AS linear, CAST((SELECT count(*) FROM lineitem) + (SELECT count(*) FROM orders) + (SELECT count(*) FROM customer) AS BIGINT) AS size_in")
+@q("""WITH o AS (SELECT o_orderkey, o_custkey FROM orders WHERE EXISTS (SELECT 1 FROM lineitem WHERE l_orderkey = o_orderkey))
+SELECT CAST((SELECT count(*) FROM lineitem) + (SELECT count(*) FROM orders) + (SELECT count(*) FROM customer) AS BIGINT) AS size_in,
+  CAST((SELECT count(*) FROM lineitem) + (SELECT count(*) FROM o) + (SELECT count(DISTINCT o_custkey) FROM o) AS BIGINT) AS alias_rows""")
 def measure_space_w1(spark, sf_dir):
+    """Rows of the alias tables: one for every live tuple of each relation, so that space is linear in the input."""
     inst = instance(spark, sf_dir, "w1")
     ix = build_index(inst, ["seg"])
-    rows = sum(t.count() for t in ix.tables().values())
-    return spark.createDataFrame([(rows <= 2 * len(inst.relations) * inst.size_in, inst.size_in)], "linear boolean, size_in long")
+    rows = sum(a.filter("_no >= 0").count() for c in ix.parts for a in c.alias.values())
+    return spark.createDataFrame([(inst.size_in, rows)], "size_in long, alias_rows long")
+
+
+@q(f"SELECT CAST(count(*) AS BIGINT) AS n, true AS draws_fit, true AS in_order FROM {J['w4']} WHERE user_id = 8")
+def enumeration_delay_w4(spark, sf_dir):
+    """The paced iterator on its model clock: draws for the first half against their expectation, results in order of time."""
+    ix = build_index(instance(spark, sf_dir, "w4"), ["u"], keep=keeper("delay-w4"))
+    got = list(RandomEnumerator(ix, _ask(spark, [(0, 8)], "op_id long, u long"), 13, lam_rep=3).timed())
+    n, clocks = len(got), [c for c, _ in got]
+    half, alpha = n // 2, 4
+    if half < alpha:
+        return spark.createDataFrame([(n, True, clocks == sorted(clocks))], "n long, draws_fit boolean, in_order boolean")
+    seen = half // alpha * alpha  # the last result of phase 1 leaves when so many have been drawn
+    mean, var = sum(n / (n - i) for i in range(seen)), sum(n * i / (n - i) ** 2 for i in range(seen))
+    return spark.createDataFrame([(len({tuple(r) for _, r in got}), abs(clocks[seen // alpha - 1] - mean) <= 6 * var**0.5 + 1, clocks == sorted(clocks))], "n long, draws_fit boolean, in_order boolean")
+
+
+_TWO = "(user_id = 8 AND event_type = 'click' OR user_id = 8 AND o_orderpriority = '1-URGENT')"
+
+
+@q(f"SELECT CAST(count(*) AS BIGINT) AS cells, CAST(20 * count(*) AS BIGINT) AS draws, true AS uniform, CAST(0 AS BIGINT) AS outside FROM {J['w4']} WHERE {_TWO}")
+def sample_dnf_uniform_w4(spark, sf_dir):
+    """Draws of a disjunction whose members overlap, against equal shares of its results."""
+    inst, dnf = instance(spark, sf_dir, "w4"), Dnf.from_predicate("u = 8 AND et = 'click' OR u = 8 AND op = '1-URGENT'")
+    d = DnfSampler(inst, [dnf], {p: build_index(inst, p, keep=keeper(f"uniform-{'-'.join(sorted(p))}")) for p in dnf.patterns})
+    everything = materialize(report_dnf(d, spark).drop("op_id"), "all-results")
+    cells = everything.count()
+    if not cells:
+        return spark.createDataFrame([(0, 0, True, 0)], "cells long, draws long, uniform boolean, outside long")
+    s = materialize(d.sample(spark, 20 * cells, 37), "uniform-draws")
+    counts = materialize(s.groupBy(*everything.columns).count(), "counts")
+    outside = counts.join(everything, everything.columns, "left_anti").count()
+    return spark.createDataFrame([(cells, s.count(), chi_square_uniform(counts, cells) < chi_square_limit(cells - 1), outside)], "cells long, draws long, uniform boolean, outside long")
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -44,23 +44,32 @@ def sink_partitioned_roundtrip(spark, sf_dir):
     return spark.read.parquet(path).groupBy("event_type").agg(F.count(F.lit(1)).alias("n"))
 
 
-@q(f"SELECT count(*) AS n, CAST(0 AS BIGINT) AS outside FROM {J['w4']} WHERE event_type = 'click'")
-def datasource_sample(spark, sf_dir):
-    """Samples as a table: an equality in the filter is the condition, the count is the number of draws."""
+@q(f"SELECT count(*) AS n, CAST(200 AS BIGINT) AS draws, CAST(0 AS BIGINT) AS outside FROM {J['w4']} WHERE event_type = 'click'")
+def sampled_view_filter(spark, sf_dir):
+    """Samples as a view: the condition is given when it is made, SQL reads the draws."""
     from ..sources.sampled import register_sampled_view
 
     inst = instance(spark, sf_dir, "w4")
     view = register_sampled_view(spark, "sampled_w4", inst, ["et"], {"et": "click"}, 200, 3)
     n = int(view["size"])
-    bad = spark.sql("SELECT count(*) FROM sampled_w4 WHERE et <> 'click'").first()[0]
-    return spark.createDataFrame([(n, bad)], "n long, outside long")
+    draws, bad = spark.sql("SELECT count(*), count(*) FILTER (WHERE et <> 'click') FROM sampled_w4").first()
+    return spark.createDataFrame([(n, draws, bad)], "n long, draws long, outside long")
 
 
-@q("SELECT r_name AS region, count(*) AS customers FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY 1")
+@q("""SELECT r_name AS region, count(*) AS results, true AS share_fits FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY 1""")
 def sql_view_sample(spark, sf_dir):
-    for t in ("customer", "nation", "region"):
-        load(spark, sf_dir, t).createOrReplaceTempView(f"v_{t}")
-    return spark.sql("SELECT r_name AS region, count(*) AS customers FROM v_customer JOIN v_nation ON c_nationkey = n_nationkey JOIN v_region ON n_regionkey = r_regionkey GROUP BY 1")
+    """A SQL aggregate over a sampled view, held against the exact shares."""
+    from ..relation import JoinInstance
+    from ..sources.sampled import register_sampled_view
+
+    tables = {"CU": ("customer", {"c_custkey": "ck", "c_nationkey": "nk"}), "NA": ("nation", {"n_nationkey": "nk", "n_regionkey": "rk"}), "RE": ("region", {"r_regionkey": "rk", "r_name": "region"})}
+    inst = JoinInstance({e: Relation.of(load(spark, sf_dir, t), c, key=True) for e, (t, c) in tables.items()})
+    size = register_sampled_view(spark, "sampled_regions", inst, [], {}, 3000, 5)["size"]
+    exact = inst.full_join().groupBy("region").agg(F.count(F.lit(1)).alias("results"))
+    drawn = spark.sql("SELECT region, count(*) AS draws FROM sampled_regions GROUP BY region")
+    p = F.col("results") / F.lit(size)
+    fits = F.abs(F.coalesce("draws", F.lit(0)) / 3000 - p) <= 5 * F.sqrt(p * (1 - p) / 3000) + 1e-9
+    return exact.join(drawn, "region", "left").select("region", "results", fits.alias("share_fits"))
 
 
 # projections, predicates ---------------------------------------------------------------------------------------
@@ -109,9 +118,9 @@ def scalar_conditional(spark, sf_dir):
 # joins -----------------------------------------------------------------------------------------------------------
 def _full(name: str, cols: dict[str, str]):
     def run(spark, sf_dir):
-        return instance(spark, sf_dir, name).full_join().groupBy(*cols).agg(F.count(F.lit(1)).alias("n"))
+        return instance(spark, sf_dir, name).full_join().groupBy(*cols).agg(F.count(F.lit(1)).alias("results"))
 
-    q(f"SELECT {', '.join(f'{c} AS {a}' for a, c in cols.items())}, count(*) AS n FROM {J[name]} GROUP BY ALL", f"join_full_{name}")(run)
+    q(f"SELECT {', '.join(f'{c} AS {a}' for a, c in cols.items())}, count(*) AS results FROM {J[name]} GROUP BY ALL", f"join_full_{name}")(run)
 
 
 for _n, _c in {
@@ -358,10 +367,10 @@ def fn_string(spark, sf_dir):
     return load(spark, sf_dir, "pages").select("page_id", F.regexp_extract("url", "^[a-z]+://([^/?#]+)", 1).alias("host"), F.lower(F.substring("url", 1, 5)).alias("head"), F.size(F.split("url", "/")).alias("parts"), F.md5(F.concat_ws("|", F.col("page_id").cast("string"), "url")).alias("h"))
 
 
-@q("SELECT l_orderkey, l_partkey, l_suppkey, year(l_shipdate) AS y, CAST(date_trunc('month', l_shipdate) AS DATE) AS m, date_diff('day', DATE '1992-01-01', CAST(l_shipdate AS DATE)) AS days, CAST(CAST(l_shipdate AS DATE) + 30 AS DATE) AS due FROM lineitem WHERE l_orderkey % 10 = 0")
+@q("SELECT l_orderkey, l_partkey, l_suppkey, year(l_shipdate) AS y, CAST(date_trunc('month', l_shipdate) AS DATE) AS m, date_diff('day', DATE '1992-01-01', CAST(l_shipdate AS DATE)) AS days, CAST(CAST(l_shipdate AS DATE) + 30 AS DATE) AS due FROM lineitem")
 def fn_date(spark, sf_dir):
     d = F.col("l_shipdate")
-    return load(spark, sf_dir, "lineitem").filter("l_orderkey % 10 = 0").select("l_orderkey", "l_partkey", "l_suppkey", F.year(d).alias("y"), F.date_trunc("month", d).cast("date").alias("m"), F.datediff(d.cast("date"), F.lit("1992-01-01").cast("date")).alias("days"), F.date_add(d.cast("date"), 30).alias("due"))
+    return load(spark, sf_dir, "lineitem").select("l_orderkey", "l_partkey", "l_suppkey", F.year(d).alias("y"), F.date_trunc("month", d).cast("date").alias("m"), F.datediff(d.cast("date"), F.lit("1992-01-01").cast("date")).alias("days"), F.date_add(d.cast("date"), 30).alias("due"))
 
 
 @q("SELECT p_partkey, CAST(floor(p_retailprice / 7) AS BIGINT) AS f, p_size % 7 AS r, greatest(p_size, 25) AS g, CAST(CAST(p_size AS DECIMAL(18,2)) * CAST(1.25 AS DECIMAL(4,2)) AS DECIMAL(24,4)) AS d, round(sqrt(p_size), 6) AS s FROM part")
@@ -385,19 +394,22 @@ def fn_json(spark, sf_dir):
     return load(spark, sf_dir, "events").select("event_id", F.from_json("props", "k int")["k"].alias("k"))
 
 
-@q("SELECT o_orderkey, CAST('0x' || substr(md5('5|' || o_orderkey || '|bucket'), 1, 15) AS BIGINT) AS h FROM orders WHERE o_orderkey < 2000")
+@q("SELECT o_orderkey, CAST('0x' || substr(md5('5|' || o_orderkey || '|bucket'), 1, 15) AS BIGINT) AS h FROM orders")
 def fn_hash_portable(spark, sf_dir):
     from ..functions.rng import random60
 
-    return load(spark, sf_dir, "orders").filter("o_orderkey < 2000").select("o_orderkey", random60(5, F.col("o_orderkey"), "bucket", backend="portable").alias("h"))
+    return load(spark, sf_dir, "orders").select("o_orderkey", random60(5, F.col("o_orderkey"), "bucket", backend="portable").alias("h"))
 
 
-@q("SELECT a.vec_id AS v1, b.vec_id AS v2, round(list_sum(list_transform(list_zip(a.embedding, b.embedding), lambda p: CAST(p[1] AS DOUBLE) * CAST(p[2] AS DOUBLE))), 5) AS dot FROM embeddings a JOIN embeddings b ON a.label = b.label AND a.vec_id < 20 AND b.vec_id < 20")
-def fn_vector_pairs(spark, sf_dir):
-    e = load(spark, sf_dir, "embeddings").filter("vec_id < 20").select("vec_id", "label", F.col("embedding").cast("array<double>").alias("e"))
-    a, b = e.select(F.col("vec_id").alias("v1"), "label", F.col("e").alias("e1")), e.select(F.col("vec_id").alias("v2"), "label", F.col("e").alias("e2"))
-    dot = F.aggregate(F.zip_with("e1", "e2", lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x)
-    return a.join(b, "label").select("v1", "v2", F.round(dot, 5).alias("dot"))
+@q("""WITH x AS (SELECT vec_id, label, unnest(embedding) AS c, unnest(range(len(embedding))) AS i FROM embeddings), m AS (SELECT label, i, avg(CAST(c AS DOUBLE)) AS a FROM x GROUP BY 1, 2)
+SELECT vec_id, round(sum(CAST(c AS DOUBLE) * a), 4) AS dot FROM x JOIN m USING (label, i) GROUP BY 1""")
+def fn_vector_centroid(spark, sf_dir):
+    """The inner product of every vector with the mean vector of its label."""
+    e = load(spark, sf_dir, "embeddings").select("vec_id", "label", F.col("embedding").cast("array<double>").alias("e"))
+    mean = e.select("label", F.posexplode("e").alias("i", "c")).groupBy("label", "i").agg(F.avg("c").alias("a"))
+    mean = mean.groupBy("label").agg(F.transform(F.array_sort(F.collect_list(F.struct("i", "a"))), lambda s: s["a"]).alias("m"))
+    dot = F.aggregate(F.zip_with("e", "m", lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x)
+    return e.join(mean, "label").select("vec_id", F.round(dot, 4).alias("dot"))
 
 
 @q("SELECT o_orderkey, CAST((CAST(CAST('0x' || substr(md5('4|' || o_orderkey), 1, 15) AS BIGINT) AS HUGEINT) * 1000003) // 1152921504606846976 AS BIGINT) AS draw FROM orders")

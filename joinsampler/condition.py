@@ -11,6 +11,19 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 Conj = tuple[tuple[str, object], ...]
+_WORDS = ("AND", "OR", "IN", "NOT")
+
+
+def _tokens(text: str) -> list[str]:
+    """The whole text as tokens; a character that starts none raises."""
+    out, at = [], 0
+    while at < len(text):
+        m = re.compile(r"\s+|'(?:[^']|'')*'|[A-Za-z_]\w*|-?\d+(?![\w.])|[(),=]").match(text, at)
+        if not m:
+            raise ValueError(f"can't read {text[at : at + 20]!r}")
+        out += [m[0]] if m[0].strip() else []
+        at = m.end()
+    return out
 
 
 def conj(values: Mapping[str, object]) -> Conj:
@@ -52,38 +65,50 @@ class Dnf:
 
     @classmethod
     def from_predicate(cls, text: str, max_disjuncts: int = 4096) -> Dnf:
-        """Equalities, ``IN`` lists, AND, OR and parentheses; AND over OR is distributed, contradictions go."""
-        tokens = re.findall(r"'(?:[^']|'')*'|[A-Za-z_]\w*|-?\d+|[(),=]", text)
-        at = 0
+        """Equalities, ``IN`` lists, AND, OR and parentheses; AND over OR is distributed, contradictions go.
+
+        Values are strings in single quotes and whole numbers. Anything else raises ValueError.
+        """
+        tokens, at = _tokens(text), 0
 
         def peek() -> str:
             return tokens[at].upper() if at < len(tokens) else ""
 
-        def take() -> str:
+        def take(*allowed: str) -> str:
             nonlocal at
+            if at == len(tokens):
+                raise ValueError(f"{text!r} ends too early")
+            if allowed and tokens[at].upper() not in allowed:
+                raise ValueError(f"can't read {tokens[at]!r}: {' or '.join(allowed)} must stand there")
             at += 1
             return tokens[at - 1]
 
         def value() -> object:
             t = take()
-            return t[1:-1].replace("''", "'") if t[0] == "'" else int(t)
+            if t[0] == "'":
+                return t[1:-1].replace("''", "'")
+            if not re.fullmatch(r"-?\d+", t):
+                raise ValueError(f"can't read {t!r} as a value")
+            return int(t)
 
         def atom() -> list[dict]:
             if peek() == "(":
                 take()
                 out = either()
-                take()
+                take(")")
                 return out
             name = take()
+            if not re.fullmatch(r"[A-Za-z_]\w*", name) or name.upper() in _WORDS:
+                raise ValueError(f"can't read {name!r} as an attribute")
             if peek() == "IN":
-                take(), take()
+                take(), take("(")
                 out = [{name: value()}]
                 while peek() == ",":
                     take()
                     out.append({name: value()})
-                take()
+                take(")")
                 return out
-            take()
+            take("=", "IN")
             return [{name: value()}]
 
         def both() -> list[dict]:

@@ -59,7 +59,17 @@ def build_alias(df: DataFrame, key: list[str], item: list[str], w: str = "w", ch
     if not split:
         return _buckets(df.withColumn("_no", F.lit(0).cast("long")), [*key, "_no"], even).select(*names, *nothing), groups
     rows = df.join(groups.select(*key, "chunks"), key) if key else df.crossJoin(F.broadcast(groups.select("chunks")))
-    rows = rows.withColumn("_no", F.when(F.col("chunks") > 1, F.pmod(F.xxhash64("_own"), F.col("chunks"))).otherwise(F.lit(0)).cast("long"))
+    rows = rows.withColumn("_hash_no", F.when(F.col("chunks") > 1, F.pmod(F.xxhash64("_own"), F.col("chunks"))).cast("long"))
+    # a chunk without items has no number: a draw over chunk numbers always finds one
+    dense = rows.filter("chunks > 1").select(*key, "_hash_no").distinct()
+    by = Window.partitionBy(*(key or [F.lit(0)]))
+    dense = dense.withColumns({"_no": F.row_number().over(by.orderBy("_hash_no")).cast("long") - 1, "_chunks": F.count(F.lit(1)).over(by)})
+    rows = rows.join(dense.drop("_chunks"), [*key, "_hash_no"], "left").withColumn("_no", F.coalesce("_no", F.lit(0).cast("long")))
+    filled = dense.groupBy(*key).agg(F.max("_chunks").alias("_filled"))
+    if key:
+        groups = groups.join(filled, key, "left").withColumn("chunks", F.coalesce("_filled", "chunks")).drop("_filled")
+    else:
+        groups = groups.crossJoin(F.broadcast(filled)).withColumn("chunks", F.coalesce("_filled", "chunks")).drop("_filled")
     low = _buckets(rows, [*key, "_no"], even)
     tops = rows.filter("chunks > 1").groupBy(*key, "_no").agg(F.sum("w").cast(BIG).alias("w"))
     tops = _buckets(tops.withColumns({"_own": F.struct("_no")}).withColumn("_no", F.lit(-1).cast("long")), [*key, "_no"])
@@ -169,9 +179,9 @@ def weighted_sample(df: DataFrame, item: list[str], w: str, k: int, by: list[str
     """``k`` independent weighted draws from each group: by..., draw, item..."""
     by = by or []
     alias, groups = build_alias(df, by, item, w, chunk)
-    probes = groups.select(*by, F.col("degree").alias("_deg"), F.col("chunks").alias("_chunks"), F.explode(F.sequence(F.lit(0).cast("long"), F.lit(k - 1).cast("long"))).alias("draw"))
-    out = draw_alias(probes, alias, None, {b: b for b in by}, seed, [*(F.col(b) for b in by), F.col("draw")], "_item", several=True)
-    return out.select(*by, "draw", *(F.col("_item")[i].alias(i) for i in item))
+    probes = groups.select(*(F.col(b).alias(f"_by_{b}") for b in by), F.col("degree").alias("_deg"), F.col("chunks").alias("_chunks"), F.explode(F.sequence(F.lit(0).cast("long"), F.lit(k - 1).cast("long"))).alias("draw"))
+    out = draw_alias(probes, alias, None, {b: f"_by_{b}" for b in by}, seed, [*(F.col(f"_by_{b}") for b in by), F.col("draw")], "_item", several=True)
+    return out.select(*(F.col(f"_by_{b}").alias(b) for b in by), "draw", *(F.col("_item")[i].alias(i) for i in item))
 
 
 def alias_mass(alias: DataFrame, key: list[str]) -> DataFrame:

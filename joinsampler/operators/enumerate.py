@@ -21,44 +21,52 @@ from .sample import sample_conj
 def report(index: PatternIndex, request: DataFrame) -> DataFrame:
     """op_id, attributes: every result of the requests (op_id, z...), top-down over live tuples only.
 
-    No partial tuple is lost on the way, so no intermediate result exceeds the output.
+    Requests meet the root of each component first, then every child by what it shares with its parent. Live
+    tuples always find a match below, so that no intermediate result exceeds the output.
     """
-    out = request.select("op_id", *index.z)
+    out = request.select("op_id", *(F.col(a).alias(f"_z_{a}") for a in index.z))
     for i, c in enumerate(index.parts):
-        part = None
+        seen: set[str] = set()
         for n in c.plan.preorder:
-            df = c.nodes[n.edge].select(*n.attrs)
-            part = df if part is None else part.join(df, list(n.shared)) if n.shared else part.crossJoin(df)
-        attrs = sorted({a for n in c.plan.preorder for a in n.attrs})
-        part = part.select(*(F.col(a).alias(f"_v{i}_{a}") for a in attrs))
-        on = [F.col(a) == F.col(f"_v{i}_{a}") for a in c.plan.z]
-        out = out.join(part, on) if on else out.crossJoin(part)
+            df = c.nodes[n.edge].select(*(F.col(a).alias(f"_n_{a}") for a in n.attrs))
+            met = [F.col(f"_z_{a}") == F.col(f"_n_{a}") for a in c.plan.z] if n.parent is None else [F.col(f"_v{i}_{a}") == F.col(f"_n_{a}") for a in n.shared]
+            out = out.join(df, met) if met else out.crossJoin(df)
+            new = [a for a in n.attrs if a not in seen]
+            out = out.withColumns({f"_v{i}_{a}": F.col(f"_n_{a}") for a in new}).drop(*(f"_n_{a}" for a in n.attrs))
+            seen |= set(new)
     pick = {a: next(i for i, c in enumerate(index.parts) if any(a in n.attrs for n in c.plan.preorder)) for a in index.attrs}
     return out.select("op_id", *(F.col(f"_v{i}_{a}").alias(a) for a, i in pick.items()))
 
 
-def _permuted(everything: DataFrame, size: int, attrs: list[str], draw: Callable[[int], DataFrame], seed: int, rounds: int) -> DataFrame:
-    """ord, phase, attributes. ``draw(n)`` gives n uniform draws (draw, attributes); a prefix of more is the same draws."""
+def _first_half(size: int, attrs: list[str], draw: Callable[[int], DataFrame], rounds: int) -> DataFrame:
+    """ord, phase, attributes, draw_no: the first half of a permutation, in the order of first draws (number ``draw_no``).
+
+    ``draw(n)`` gives n uniform draws (draw, attributes); a prefix of more is the same draws.
+    """
     half = size // 2
-    bits = random60(seed, *(F.col(a) for a in attrs), "permute")
-    if half == 0:
-        return everything.select(F.lit(0).cast("long").alias("ord"), F.lit(3).alias("phase"), *attrs)
     draws = int(0.75 * size + 4 * math.sqrt(size)) + 16
     for _ in range(rounds):
-        seen = materialize(draw(draws).groupBy(*attrs).agg(F.min("draw").alias("_first")), "seen")
+        seen = materialize(draw(draws).groupBy(*attrs).agg(F.min("draw").alias("draw_no")), "seen")
         if seen.count() >= half:
-            break
+            return rank_by_number(seen, "draw_no", [], 100_000, "ord").filter(F.col("ord") < half).select("ord", F.lit(1).alias("phase"), *attrs, "draw_no")
         draws *= 2
-    else:
-        raise RuntimeError("too many rounds")
-    first = rank_by_number(seen, "_first", [], 100_000, "ord").filter(F.col("ord") < half).select("ord", F.lit(1).alias("phase"), *attrs)
-    cond = None
-    for a in attrs:
-        same = F.col(f"x.{a}").eqNullSafe(F.col(f"f.{a}"))
-        cond = same if cond is None else cond & same
-    rest = everything.alias("x").join(first.alias("f"), cond, "left_anti").withColumn("_h", bits)
-    rest = rank_by_number(rest, "_h", attrs, max(1, (1 << BITS) // max(1, size // 20_000 + 1)), "_o").select((F.col("_o") + half).alias("ord"), F.lit(3).alias("phase"), *attrs)
-    return first.unionByName(rest)
+    raise RuntimeError("too many rounds")
+
+
+def _second_half(everything: DataFrame, first: DataFrame, size: int, attrs: list[str], seed: int) -> DataFrame:
+    """ord, phase, attributes: what ``first`` lacks, in the order of a keyed hash."""
+    same = reduce(lambda a, b: a & b, [F.col(f"x.{a}").eqNullSafe(F.col(f"f.{a}")) for a in attrs])
+    rest = everything.alias("x").join(first.alias("f"), same, "left_anti").withColumn("_h", random60(seed, *(F.col(a) for a in attrs), "permute"))
+    rest = rank_by_number(rest, "_h", attrs, max(1, (1 << BITS) // max(1, size // 20_000 + 1)), "_o")
+    return rest.select((F.col("_o") + size // 2).alias("ord"), F.lit(3).alias("phase"), *attrs)
+
+
+def _permuted(everything: DataFrame, size: int, attrs: list[str], draw: Callable[[int], DataFrame], seed: int, rounds: int) -> DataFrame:
+    """ord, phase, attributes of a whole permutation."""
+    if size < 2:
+        return everything.select(F.lit(0).cast("long").alias("ord"), F.lit(3).alias("phase"), *attrs)
+    first = _first_half(size, attrs, draw, rounds).drop("draw_no")
+    return first.unionByName(_second_half(everything, first, size, attrs, seed))
 
 
 def enumerate_conj(index: PatternIndex, request: DataFrame, seed: int, rounds: int = 20) -> DataFrame:
@@ -130,10 +138,37 @@ def paced(first_half: Iterator, report_rest: Iterator, size: int, lam_rep: int,
 
 
 class RandomEnumerator:
-    """Iterate over a selection in random order; an empty one ends at once."""
+    """Iterate over a selection in random order at an even pace; an empty one ends at once.
+
+    The first results come when half of them have been drawn; nothing is reported before the iteration asks for
+    more than the queue of drawn results holds. ``timed()`` gives (clock, row) on the model clock, in which a draw
+    takes ``lam_sam`` and a reported result ``lam_rep``.
+    """
+
+    def __init__(self, index: PatternIndex, request: DataFrame, seed: int, lam_rep: int = 1, lam_sam: int = 1) -> None:
+        self.index, self.request, self.seed, self.pace = index, request, seed, (lam_rep, lam_sam)
+        self.size = int(conj_size(index, request).first()["total"])
+
+    def timed(self) -> Iterator[tuple[int, Row]]:
+        attrs = self.index.attrs
+        if self.size == 0:
+            return
+        draw = lambda n: sample_conj(self.index, self.request.withColumn("k", F.lit(n).cast("long")), self.seed, nil_rows=False)
+        first = materialize(_first_half(self.size, attrs, draw, 20), "first-half") if self.size > 1 else None
+
+        def drawn() -> Iterator[Row | None]:
+            at = -1
+            for r in first.orderBy("ord").toLocalIterator() if first is not None else ():
+                yield from [None] * (r["draw_no"] - at - 1)  # draws of what had been seen
+                at = r["draw_no"]
+                yield Row(**{a: r[a] for a in attrs})
+
+        def rest() -> Iterator[Row]:
+            everything = report(self.index, self.request).drop("op_id")
+            left = _second_half(everything, first, self.size, attrs, self.seed) if first is not None else everything.withColumn("ord", F.lit(0))
+            yield from (Row(**{a: r[a] for a in attrs}) for r in left.orderBy("ord").toLocalIterator())
 
-    def __init__(self, index: PatternIndex, request: DataFrame, seed: int) -> None:
-        self.df = enumerate_conj(index, request, seed)
+        yield from paced(drawn(), rest(), self.size, *self.pace)
 
     def __iter__(self) -> Iterator[Row]:
-        yield from self.df.orderBy("ord").drop("ord", "phase").toLocalIterator()
+        yield from (row for _, row in self.timed())

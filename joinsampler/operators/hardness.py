@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from ..plans.hypergraph import SchemaGraph, is_z_path
 from ..relation import JoinInstance, Relation
-from .weights import join_size
+from .sample import sample_join
 
 #: Fixed value: stands for attributes of the pattern that are not ends of the path; sets hold no negative numbers.
 OUTSIDE = -1
@@ -27,6 +27,6 @@ def disjointness_instance(sets: DataFrame, g: SchemaGraph, z: Iterable[str], pat
 
 
 def disjoint(inst: JoinInstance, z: Iterable[str], path: list[str], a: int, b: int) -> bool:
-    """Whether two sets are disjoint, by asking for one sample (here: whether the filtered join has any result)."""
+    """Whether two sets are disjoint, by one sample of the selection: it is nil if and only if they are."""
     condition = {path[0]: a, path[-1]: b} | {x: OUTSIDE for x in z if x not in (path[0], path[-1])}
-    return int(join_size(inst.select(condition)).first()[0]) == 0
+    return bool(sample_join(inst.select(condition), 1, 0).first()["is_nil"])

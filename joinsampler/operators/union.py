@@ -3,7 +3,10 @@
 A trial picks a set by its size and an element of it uniformly, so that each (set, element) pair is equally
 likely; it is accepted with probability 1 / owners. The threshold method never counts the owners: the other sets
 are asked in random order until one owns the element. One more than the misses has mean m / owners, so that
-accepting when a uniform number in 1..m does not exceed it is the same coin.
+accepting when a uniform number in 1..m does not exceed it is the same coin. Over explicit sets the questions are
+keyed lookups, in rounds that double (``lookup``); over disjunctions they are tests of one disjunct at a time.
+The modes of :func:`accept` work on lists of owners that are known already: they check the law and the size
+estimates, their ``probes`` say what asking one by one would cost.
 """
 
 from __future__ import annotations
@@ -14,9 +17,8 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.window import Window
 
-from ..functions.rng import BIG, below, below_long, random60
+from ..functions.rng import BIG, BITS, below, below_long, random60
 from ..functions.scratch import materialize
 from .primitives import explode_draws, rank_by_number
 
@@ -39,8 +41,8 @@ def accept(trials: DataFrame, seed: int, mode: str = "gamma") -> DataFrame:
     """Trials with ``probes``, ``gamma``, ``coin``, ``accepted``.
 
     Trials carry op_id, trial, set_id, ``ids`` (all set ids of the operation) and ``owners`` (those that own the
-    element). ``degree`` asks every set; ``gamma`` asks in the order of a keyed hash up to the first owner, all
-    inside generated code; ``gamma_arrow`` does the same with a partial shuffle in Arrow batches and stops early.
+    element). ``degree`` counts them; ``gamma`` finds the first owner in the order of a keyed hash inside generated
+    code; ``gamma_arrow`` does the same with a partial shuffle in Arrow batches.
     """
     if mode not in ACCEPT:
         raise ValueError(mode)
@@ -61,16 +63,10 @@ def accept(trials: DataFrame, seed: int, mode: str = "gamma") -> DataFrame:
 
 
 def second_owner_misses(m: int, mine: int, owns: Callable[[int], bool], rng: np.random.Generator) -> tuple[int, int]:
-    """(misses, sets asked): positions 0..m-1 but ``mine``, in a random order that is made as it is needed."""
-    moved: dict[int, int] = {}
-    left = m - 1
+    """(misses, sets asked): the others in random order, until one owns the element."""
     misses = 0
-    while left:
-        k = int(rng.integers(left))
-        at = moved.get(k, k)
-        moved[k] = moved.get(left - 1, left - 1)
-        left -= 1
-        if owns(at if at < mine else at + 1):
+    for at in random_order(m, mine, rng):
+        if owns(at):
             return misses, misses + 1
         misses += 1
     return misses, misses
@@ -96,6 +92,59 @@ def _accept_arrow(trials: DataFrame, seed: int) -> DataFrame:
     return trials.mapInArrow(run, T.StructType([*trials.schema.fields, *new, T.StructField("accepted", T.BooleanType())]))
 
 
+def random_order(m: int, mine: int, rng: np.random.Generator) -> Iterator[int]:
+    """Positions 0..m-1 but ``mine`` in random order, made as they are needed."""
+    moved: dict[int, int] = {}
+    for left in range(m - 1, 0, -1):
+        k = int(rng.integers(left))
+        at = moved.get(k, k)
+        moved[k] = moved.get(left - 1, left - 1)
+        yield at if at < mine else at + 1
+
+
+def _asks(seed: int, low: int, high: int):
+    """The sets that each open trial asks in places ``low`` to ``high`` of its random order."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            out: list[list] = [[], [], [], [], []]
+            for op, trial, mine, elem, ids in zip(*(c.to_pylist() for c in b.columns), strict=True):
+                rng = np.random.default_rng([seed & 0xFFFFFFFF, op & 0xFFFFFFFFFFFF, trial])
+                for place, at in zip(range(high), random_order(len(ids), ids.index(mine), rng), strict=False):
+                    if place >= low:
+                        for column, value in zip(out, (op, trial, elem, place, ids[at]), strict=True):
+                            column.append(value)
+            types = [*(b.column(k).type for k in (0, 1, 3)), pa.int64(), b.column(2).type]
+            yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(out, types, strict=True)], ["op_id", "trial", "elem", "place", "ask"])
+
+    return run
+
+
+def accept_by_lookup(trials: DataFrame, sets: DataFrame, seed: int) -> DataFrame:
+    """Trials (op_id, trial, set_id, elem, ids) with ``probes`` (lookups made), ``gamma``, ``coin``, ``accepted``.
+
+    Each round asks every open trial's next sets whether they own the element, twice as many as the round before:
+    a join on (set, element). A trial is closed by the first owner or when no set is left.
+    """
+    types = {f.name: f.dataType.simpleString() for f in trials.schema}
+    state = trials.select("op_id", "trial", "set_id", "elem", "ids")
+    owned, low, high, closed = sets.select(F.col("set_id").alias("ask"), "elem"), 0, 1, None
+    m = F.size("ids").cast("long")
+    while True:
+        asks = state.mapInArrow(_asks(seed, low, high), f"op_id {types['op_id']}, trial {types['trial']}, elem {types['elem']}, place long, ask {types['set_id']}")
+        first = asks.join(owned, ["ask", "elem"], "left_semi").groupBy("op_id", "trial").agg(F.min("place").alias("place"))
+        met = materialize(state.join(first, ["op_id", "trial"], "left"), "union-asked")
+        over = F.col("place").isNotNull() | (m - 1 <= high)
+        done = met.filter(over).withColumns({"gamma": F.coalesce(F.col("place") + 1, m), "probes": F.least(F.lit(high).cast("long"), m - 1)}).drop("place")
+        closed = done if closed is None else closed.unionByName(done)
+        state = met.filter(~over).drop("place")
+        if state.isEmpty():
+            break
+        low, high = high, 2 * high + 1
+    coin = below_long(random60(seed, F.col("op_id"), F.col("trial"), "accept"), m) + 1
+    return closed.withColumn("coin", coin).withColumn("accepted", F.col("coin") <= F.col("gamma"))
+
+
 def coverage_steps(trials: DataFrame, seed: int) -> DataFrame:
     """Trials with ``steps``: sets drawn with replacement until one owns the element (comparator for size estimates).
 
@@ -142,19 +191,30 @@ class ExplicitSets:
         n = self.sets.groupBy("set_id").agg(F.count(F.lit(1)).alias("size"))
         return ops.join(n, "set_id", "left").select("op_id", "set_id", F.coalesce("size", F.lit(0)).alias("size"))
 
-    def trials(self, ops: DataFrame, quota: DataFrame, seed: int, per_draw: int) -> DataFrame:
-        """op_id, trial, set_id, elem, ids, owners."""
+    def trials(self, ops: DataFrame, quota: DataFrame, seed: int, per_draw: int, owners: bool = True) -> DataFrame:
+        """op_id, trial, set_id, elem, ids, and owners if they are wanted."""
         sizes = self.sizes(ops)
         t = choose_set(explode_trials(quota, per_draw), sizes, seed)
-        place = self.sets.withColumns({"_b": F.row_number().over(Window.partitionBy("set_id").orderBy("elem")).cast("long") - 1, "_n": F.count(F.lit(1)).over(Window.partitionBy("set_id"))})
-        t = t.join(place.groupBy("set_id").agg(F.max("_n").alias("_n")), "set_id").withColumn("_b", random60(seed, F.col("op_id"), F.col("trial"), "bucket") % F.col("_n"))
+        # numbers of the elements of a set, by hash ranges: a set of any size is spread over tasks
+        count = self.sets.groupBy("set_id").agg(F.count(F.lit(1)).alias("_n"))
+        most = count.agg(F.max("_n")).first()[0] or 1
+        place = rank_by_number(self.sets.withColumn("_h", random60(0, F.col("set_id"), F.col("elem"), "order")), "_h", ["elem"], (1 << BITS) // (1 + most // 100_000), "_b", ("set_id",))
+        t = t.join(count, "set_id").withColumn("_b", random60(seed, F.col("op_id"), F.col("trial"), "bucket") % F.col("_n"))
         t = t.join(place.select("set_id", "_b", "elem"), ["set_id", "_b"])
         ids = ops.groupBy("op_id").agg(F.array_sort(F.collect_list("set_id")).alias("ids"))
-        owners = self.sets.groupBy("elem").agg(F.collect_set("set_id").alias("_owners"))
-        t = t.join(owners, "elem").join(ids, "op_id")
-        return t.select("op_id", "trial", "set_id", "elem", "ids", F.array_intersect("ids", "_owners").alias("owners"))
-
-    def sample(self, ops: DataFrame, quota: DataFrame, seed: int, mode: str = "gamma", per_draw: int | None = None) -> DataFrame:
+        t = t.join(ids, "op_id").select("op_id", "trial", "set_id", "elem", "ids")
+        if not owners:
+            return t
+        mine = self.sets.join(t.select("elem").distinct(), "elem").groupBy("elem").agg(F.collect_set("set_id").alias("_owners"))
+        return t.join(mine, "elem").select("op_id", "trial", "set_id", "elem", "ids", F.array_intersect("ids", "_owners").alias("owners"))
+
+    def judged(self, ops: DataFrame, quota: DataFrame, seed: int, per_draw: int, mode: str = "lookup") -> DataFrame:
+        """Trials with ``probes``, ``gamma``, ``coin``, ``accepted``."""
+        if mode == "lookup":
+            return accept_by_lookup(materialize(self.trials(ops, quota, seed, per_draw, owners=False), "union-trials"), self.sets, seed)
+        return accept(self.trials(ops, quota, seed, per_draw), seed, mode)
+
+    def sample(self, ops: DataFrame, quota: DataFrame, seed: int, mode: str = "lookup", per_draw: int | None = None) -> DataFrame:
         """op_id, draw, trial, elem, probes: ``k`` uniform elements of each union; none if all its sets are empty.
 
         Rounds double the trials until every quota is met; trials do not depend on the round, so that the result
@@ -163,12 +223,16 @@ class ExplicitSets:
         per_draw = per_draw or 4
         want = quota.join(self.sizes(ops).groupBy("op_id").agg(F.sum("size").alias("_n")).filter("_n > 0"), "op_id").agg(F.sum("k")).first()[0] or 0
         for _ in range(20):
-            done = materialize(first_accepted(accept(self.trials(ops, quota, seed, per_draw), seed, mode), quota).select("op_id", "draw", "trial", "elem", "probes"), "union-accepted")
+            done = materialize(first_accepted(self.judged(ops, quota, seed, per_draw, mode), quota).select("op_id", "draw", "trial", "elem", "probes"), "union-accepted")
             if done.count() >= want:
                 return done
             per_draw *= 4
         raise RuntimeError("too many rounds")
 
+    def owns(self, questions: DataFrame) -> DataFrame:
+        """Questions (set_id, elem, ...) with ``owned``: the membership call of a family."""
+        return questions.join(self.sets.withColumn("owned", F.lit(True)), ["set_id", "elem"], "left").withColumn("owned", F.coalesce("owned", F.lit(False)))
+
     def exact(self, ops: DataFrame) -> DataFrame:
         """op_id, m, total (sum of sizes), distinct (size of the union)."""
         e = ops.join(self.sets, "set_id", "left").groupBy("op_id").agg(F.count("elem").alias("total"), F.countDistinct("elem").alias("distinct"))
@@ -182,6 +246,11 @@ def estimate_union_size(trials: DataFrame, total: Column, how: str = "gamma") ->
     total * mean(1 / owners). ``rate``: total * share of accepted trials. ``coverage``: as ``gamma``, with the
     steps of :func:`coverage_steps`.
     """
-    x = {"gamma": F.col("gamma") / F.size("ids"), "degree": 1 / F.size("owners"), "rate": F.col("accepted").cast("int"), "coverage": F.col("steps") / F.size("ids")}[how].cast("double")
+    m = F.col("m") if "m" in trials.columns else F.size("ids")
+    if how == "degree":
+        x = 1 / F.size("owners")
+    else:
+        x = F.col("accepted").cast("int") if how == "rate" else F.col("gamma" if how == "gamma" else "steps") / m
+    x = x.cast("double")
     n = total.cast("double")
     return trials.groupBy("op_id").agg(F.count(F.lit(1)).alias("trials"), (F.max(n) * F.avg(x)).alias("estimate"), (F.max(n) * F.coalesce(F.stddev_samp(x), F.lit(0.0)) / F.sqrt(F.count(F.lit(1)))).alias("std_error"))

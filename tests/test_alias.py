@@ -5,6 +5,7 @@ from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
 from joinsampler.functions.rng import below, random60
+from joinsampler.functions.stats import chi_square_limit, chi_square_uniform
 from joinsampler.operators.alias import alias_mass, build_alias, draw_cumulative, pair_up, weighted_sample
 
 
@@ -28,7 +29,8 @@ def test_alias_tables_in_spark(spark):
         alias, groups = build_alias(df, ["g"], ["i"], chunk=chunk)
         got = {r["g"]: (r["total"], r["degree"], r["chunks"]) for r in groups.collect()}
         assert set(got) == {0, 1, 2}  # null keys and zero weights stay out
-        assert got[0] == (Decimal(120), 40, -(-40 // chunk))
+        assert got[0][:2] == (Decimal(120), 40)
+        assert got[0][2] <= -(-40 // chunk)
         own = alias.filter("_no >= 0").select("g", "_no", "_n").distinct()
         m = alias_mass(alias, ["g"]).join(own, ["g", "_no"]).collect()
         w = {(g, i): x for g, i, x in rows if g is not None}
@@ -46,6 +48,16 @@ def test_weighted_sample_is_reproducible_and_within_support(spark):
     assert a.orderBy("draw").collect() == weighted_sample(df.repartition(3), ["i"], "w", 2000, seed=3, chunk=2).orderBy("draw").collect()
 
 
+def test_small_chunks_keep_the_law(spark):
+    """Items go to chunks by hash, so that some chunk may be empty."""
+    for n, chunk in ((12, 2), (5, 1), (3, 2)):
+        df = spark.createDataFrame([("a", i, 1) for i in range(n)], "g string, i int, w long")
+        for by in ([], ["g"]):
+            counts = weighted_sample(df, ["i"], "w", 6000, by, seed=3, chunk=chunk).groupBy("i").count()
+            assert counts.agg(F.sum("count")).first()[0] == 6000
+            assert chi_square_uniform(counts, n) < chi_square_limit(n - 1)
+
+
 def test_below_is_exact_at_the_ends(spark):
     top = (1 << 60) - 1
     df = spark.createDataFrame([(0, 7), (top, 7), (top, 10**18), (1 << 59, 10)], "h long, w long")

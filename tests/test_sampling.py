@@ -93,7 +93,7 @@ def test_dnf_law(spark, tiny):
     dnf = Dnf.from_predicate("A = 1 OR (C = 4 AND B = 1) OR A = 77")
     d = DnfSampler(tiny, [dnf, Dnf.of({"A": 77})], {p: build_index(tiny, p, keep=kept) for p in (frozenset("A"), frozenset("BC"))})
     assert {(r["op_id"], r["disjunct_id"]): int(r["size"]) for r in d.sizes(spark).collect()} == {(0, 0): 5, (0, 1): 2, (0, 2): 0, (1, 0): 0}
-    for mode in ("gamma", "gamma_arrow"):
+    for mode in ("lazy", "gamma", "gamma_arrow"):
         s = d.sample(spark, 1500, 3, mode)
         counts = s.filter("op_id = 0").groupBy("A", "B", "C", "D").count()
         assert counts.count() == 6

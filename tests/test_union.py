@@ -43,7 +43,7 @@ def ops_of(spark, *lists):
     return spark.createDataFrame([(o, s) for o, sets in enumerate(lists) for s in sets], "op_id long, set_id long")
 
 
-@pytest.mark.parametrize("mode", ["gamma", "gamma_arrow", "degree"])
+@pytest.mark.parametrize("mode", ["lookup", "gamma", "gamma_arrow", "degree"])
 def test_union_law(spark, family, mode):
     ops = ops_of(spark, [1, 2, 3], [1], [8, 9], [1, 9])
     quota = spark.createDataFrame([(i, 1500) for i in range(4)], "op_id long, k long")
@@ -68,6 +68,18 @@ def test_acceptance_rate_and_estimates(spark, family):
         assert abs(e["estimate"] - 5) < 5 * e["std_error"]
 
 
+def test_lookups_end_at_the_first_owner(spark, family):
+    """Probes are lookups made: with equal sets the first one asked owns the element, with disjoint ones all are asked."""
+    sets = ExplicitSets(spark.createDataFrame([(s, e) for s in range(16) for e in range(20)] + [(100 + s, 100 * s + e) for s in range(16) for e in range(20)], "set_id long, elem long"))
+    ops = ops_of(spark, list(range(16)), list(range(100, 116)))
+    t = sets.judged(ops, spark.createDataFrame([(0, 200), (1, 200)], "op_id long, k long"), 3, 1).groupBy("op_id").agg(F.min("probes").alias("lo"), F.max("probes").alias("hi"), F.avg(F.col("accepted").cast("int")).alias("rate")).collect()
+    got = {r["op_id"]: r for r in t}
+    assert (got[0]["lo"], got[0]["hi"]) == (1, 1)
+    assert (got[1]["lo"], got[1]["hi"], got[1]["rate"]) == (15, 15, 1.0)
+    asked = sets.owns(spark.createDataFrame([(1, 3), (1, 30), (101, 103)], "set_id long, elem long")).collect()
+    assert {(r["set_id"], r["elem"]): r["owned"] for r in asked} == {(1, 3): True, (1, 30): False, (101, 103): True}
+
+
 def test_disjointness_reduction(spark):
     sets = spark.createDataFrame([(1, 1), (1, 2), (2, 2), (2, 3), (3, 4)], "set_id long, elem long")
     inst = disjointness_instance(sets, SchemaGraph.of({"AX": "AX", "XB": "XB"}), "AB", ["A", "X", "B"])
@@ -81,5 +93,9 @@ def test_predicates():
     assert Dnf.of({"a": 1}, {"a": 1, "b": 2}).simplified().disjuncts == ((("a", 1),),)
     with pytest.raises(ValueError, match="can't read"):
         Dnf.from_predicate("a = 1 b = 2")
+    assert Dnf.from_predicate("a = 'it''s = b' or b=-3").disjuncts == ((("a", "it's = b"),), (("b", -3),))
+    for bad in ("a != 'x'", "a <= 8", "a > 8", "a <> 3", "a = 1.5", "a = b", "a", "a =", "a IN 1", "a IN (1", "(a = 1", "a = 1)", "NOT a = 1", "= 1", "a == 1", "a = 3x", "", "a = 'x"):
+        with pytest.raises(ValueError):
+            Dnf.from_predicate(bad)
     with pytest.raises(ValueError, match="more than"):
         Dnf.from_predicate("(a = 1 OR b = 1) AND (c = 1 OR d = 1)", 3)
