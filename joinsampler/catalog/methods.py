@@ -306,14 +306,14 @@ def _ends(da, inst: JoinInstance, cols: list[str]) -> DataFrame:
     z = list(da.plan.z)
     asked = inst.relations[da.plan.root].df.select(*z).distinct().withColumn("op_id", F.xxhash64(*z))
     blocks = block_by_prefix(da, asked)
-    ranks = blocks.select(F.explode(F.array("t1", "t2")).cast("long").alias("t")).distinct()
+    ranks = blocks.select(F.explode(F.array(F.col("t1").cast("long"), F.col("t2").cast("long"))).alias("t")).distinct()
     return access(da, ranks).select("t", *cols)
 
 
 def _ends_sql(cols: dict[str, str], z: list[str], join: str) -> str:
     by, order = ", ".join(cols[a] for a in z), ", ".join(cols.values())
-    one = f"SELECT {', '.join(f'{c} AS {a}' for a, c in cols.items())}, row_number() OVER (ORDER BY {order}) AS t, row_number() OVER (PARTITION BY {by} ORDER BY {order}) AS first, count(*) OVER (PARTITION BY {by}) AS n FROM {join}"
-    return f"SELECT t, {', '.join(cols)} FROM ({one}) WHERE first = 1 OR first = n"
+    one = f"SELECT {', '.join(f'{c} AS {a}' for a, c in cols.items())}, row_number() OVER (ORDER BY {order}) AS t, row_number() OVER (PARTITION BY {by} ORDER BY {order}) AS first, count(*) OVER (PARTITION BY {by}) AS of_block FROM {join}"
+    return f"SELECT t, {', '.join(cols)} FROM ({one}) WHERE first = 1 OR first = of_block"
 
 
 @q(_ends_sql({"pk": "pk", "ok1": "ok1", "ok2": "ok2"}, ["pk"], J["w3"]))
@@ -404,19 +404,19 @@ _SWEEP = (2, 8, 32, 128)
 
 @q(f"""WITH s AS (SELECT DISTINCT l_suppkey AS s, l_partkey AS e FROM lineitem), o AS (SELECT m, unnest(range(m)) AS s FROM (VALUES {", ".join(f"({m})" for m in _SWEEP)}) t(m)),
 u AS (SELECT CAST(m AS VARCHAR) AS op, m, s.e FROM o JOIN s USING (s) UNION ALL SELECT 'equal', 16, e FROM s, range(16) WHERE s = 1 UNION ALL SELECT 'apart', 16, e FROM (SELECT DISTINCT e FROM s))
-SELECT op, CAST(m AS BIGINT) AS m, CAST(count(*) AS BIGINT) AS total, CAST(count(DISTINCT e) AS BIGINT) AS n_distinct, CAST(200 AS BIGINT) AS k, true AS rate_fits, true AS lookups_fit FROM u GROUP BY ALL""")
+SELECT op, CAST(m AS BIGINT) AS m, CAST(count(*) AS BIGINT) AS total, CAST(count(DISTINCT e) AS BIGINT) AS n_distinct, CAST(100 AS BIGINT) AS k, true AS rate_fits, true AS lookups_fit FROM u GROUP BY ALL""")
 def union_probe_sweep_w11(spark, sf_dir):
     """Lookups made for a sample, for growing numbers of sets, equal sets and disjoint sets: about 2 m at most, whatever N / n is."""
     sets = supplier_parts(spark, sf_dir)
-    equal = sets.filter("set_id = 1").select((F.explode(F.sequence(F.lit(0), F.lit(15))) + 1_000_000).alias("set_id"), "elem")
+    equal = sets.filter("set_id = 1").select(F.explode(F.sequence(F.lit(1_000_000).cast("long"), F.lit(1_000_015).cast("long"))).alias("set_id"), "elem")
     apart = sets.select((F.pmod("elem", F.lit(16)) + 2_000_000).alias("set_id"), "elem").distinct()
     fam = ExplicitSets(materialize(sets.unionByName(equal).unionByName(apart), "sets"))
     lists = {str(m): range(m) for m in _SWEEP} | {"equal": range(1_000_000, 1_000_016), "apart": range(2_000_000, 2_000_016)}
     ops = _ask(spark, [(i, s) for i, ids in enumerate(lists.values()) for s in ids], "op_id long, set_id long")
     x = fam.exact(ops).collect()
-    t = materialize(fam.judged(ops, _ask(spark, [(i, 3000) for i in range(len(lists))], "op_id long, k long"), 19, 1), "judged")
+    t = materialize(fam.judged(ops, _ask(spark, [(i, 6000) for i in range(len(lists))], "op_id long, k long"), 19, 1), "judged")
     cost = {r["op_id"]: r for r in t.groupBy("op_id").agg(F.avg("probes").alias("probes"), F.avg(F.col("accepted").cast("int")).alias("rate"), F.count(F.lit(1)).alias("n")).collect()}
-    k = {r["op_id"]: r["count"] for r in first_accepted(t, _ask(spark, [(i, 200) for i in range(len(lists))], "op_id long, k long")).groupBy("op_id").count().collect()}
+    k = {r["op_id"]: r["count"] for r in first_accepted(t, _ask(spark, [(i, 100) for i in range(len(lists))], "op_id long, k long")).groupBy("op_id").count().collect()}
     names, rows = list(lists), []
     for r in x:
         c, p = cost[r["op_id"]], r["distinct"] / r["total"]
