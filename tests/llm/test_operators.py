@@ -7,11 +7,12 @@ from collections import defaultdict
 
 import numpy as np
 import pytest
+import xxhash
 from hypothesis import given, settings
 from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
-from joinsampler.llm import chat, decontamination, mixing, quality, sharding, simhash, suffix_dedup, topk, url_filter, window_dedup
+from joinsampler.llm import chat, common, decontamination, mixing, quality, sharding, simhash, suffix_dedup, topk, url_filter, window_dedup
 from joinsampler.llm.bytetext import BASES, find_words, span_hashes
 from joinsampler.llm.components import connected
 from joinsampler.llm.suffix_array import repeated_starts, suffix_array
@@ -101,7 +102,16 @@ def test_words_of_a_batch(parts):
         assert len({next(iter(v)) for v in by.values()}) == len(by)
 
 
+def plain_fingerprint(text):
+    """The fingerprint by its definition, one bit and one shingle at a time."""
+    w = re.findall(r"[^\x20\x09-\x0D]+", re.sub("[A-Z]", lambda m: m[0].lower(), text or ""))
+    k = min(3, len(w))
+    hashes = [xxhash.xxh64(" ".join(w[i : i + k]).encode(), seed=42).intdigest() for i in range(len(w) - k + 1)] if w else []
+    return sum(1 << b for b in range(64) if 2 * sum(h >> b & 1 for h in hashes) > len(hashes))
+
+
 def test_simhash(docs):
+    assert all(simhash.fingerprint(t) == plain_fingerprint(t) for _, t in texts())
     got = {r["doc_id"]: (r["fp"] % 2**64, r["component_id"]) for r in simhash.near_duplicates(docs).collect()}
     fp = {i: simhash.fingerprint(t) for i, t in texts()}
     assert fp[0] == fp[1] == fp[2] == 0
@@ -157,9 +167,15 @@ def test_components_of_a_long_path(spark):
     assert len(got) == 201
 
 
-def test_decontamination(spark, docs):
+def benchmark_words(t):
+    return re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", re.sub("[A-Z]", lambda m: m[0].lower(), t or ""))
+
+
+@pytest.mark.parametrize("limit", [64 << 20, 0])
+def test_decontamination(spark, docs, monkeypatch, limit):
+    monkeypatch.setattr(common, "BROADCAST_BYTES", limit)
     bench = spark.createDataFrame([(1, "One!"), (2, "W1 w2 W3, w1 w2 w3 w1 w2 w0 w1 w0"), (3, texts()[4][1].upper()), (4, None), (5, "--"), (None, "one"), (3, "one two")], "item_id long, text string")
-    low = lambda t: re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", re.sub("[A-Z]", lambda m: m[0].lower(), t or ""))
+    low = benchmark_words
     win = defaultdict(set)
     for i, t in [(r["item_id"], r["text"]) for r in bench.collect()]:
         w = low(t)
