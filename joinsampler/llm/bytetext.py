@@ -56,7 +56,7 @@ def powers(base: int, n: int) -> tuple[np.ndarray, np.ndarray]:
     return _POWERS[base]
 
 
-def span_hashes(values: np.ndarray, starts: np.ndarray, ends: np.ndarray, base: int, block: int = 1 << 20) -> np.ndarray:
+def span_hashes(values: np.ndarray, starts: np.ndarray, ends: np.ndarray, base: int, block: int = 1 << 18) -> np.ndarray:
     """Rabin-Karp hashes of ``values[start:end]``, from differences of one running sum; starts ascend."""
     out = np.empty(len(starts), U)
     at = 0
