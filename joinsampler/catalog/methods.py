@@ -495,7 +495,7 @@ for _n in DNFS:
 @q(f"SELECT CAST(count(*) AS BIGINT) AS union_size, true AS inside FROM {J['w4']} WHERE {' OR '.join(_W4D)}")
 def dnf_size_estimate_w4d(spark, sf_dir):
     inst = instance(spark, sf_dir, "w4")
-    d = DnfSampler(inst, [DNFS["w4d"][1]], {p: build_index(inst, p, keep=keeper("est-w4d")) for p in DNFS["w4d"][1].patterns})
+    d = DnfSampler(inst, [DNFS["w4d"][1]], build_many(inst, DNFS["w4d"][1].patterns, keep=keeper("est-w4d")))
     n = inst.full_join().filter(DNFS["w4d"][1].column()).count()
     e = d.estimate(spark, 4000, 31).first()
     return spark.createDataFrame([(n, abs(e["estimate"] - n) <= 5 * e["std_error"])], "union_size long, inside boolean")
@@ -538,7 +538,7 @@ _W4S = "(user_id = 8 OR user_id = 3 AND event_type = 'click' OR user_id = 8 AND
 def enumerate_dnf_w4(spark, sf_dir):
     dnf = Dnf.from_predicate("u = 8 OR u = 3 AND et = 'click' OR u = 8 AND et = 'error'")
     inst = instance(spark, sf_dir, "w4")
-    d = DnfSampler(inst, [dnf], {p: build_index(inst, p, keep=keeper(f"enum-{'-'.join(sorted(p))}")) for p in dnf.patterns})
+    d = DnfSampler(inst, [dnf], build_many(inst, dnf.patterns, keep=keeper("enum")))
     return _permutation_facts(enumerate_dnf(d, spark, 13), sorted(inst.graph.attrs))
 
 
@@ -547,7 +547,7 @@ def pad_dnf_w4(spark, sf_dir):
     """A conjunction among disjuncts of absent values: the same sizes and the same results."""
     dnf = pad_dnf({"u": 8}, [{"u": -1}, {"et": "no such type"}, {"op": "none"}])
     inst = instance(spark, sf_dir, "w4")
-    d = DnfSampler(inst, [dnf], {p: build_index(inst, p, keep=keeper(f"pad-{'-'.join(sorted(p))}")) for p in dnf.patterns})
+    d = DnfSampler(inst, [dnf], build_many(inst, dnf.patterns, keep=keeper("pad")))
     s = materialize(d.sample(spark, 120, 3), "padded")
     bad = s.count() - valid(s, inst).filter("u = 8").count()
     return d.sizes(spark).agg(F.sum("size").cast("long").alias("size")).select("size", F.lit(s.count()).cast("long").alias("k"), F.lit(bad).cast("long").alias("invalid"))
@@ -650,7 +650,7 @@ def approx_agg_w1(spark, sf_dir):
 def approx_agg_dnf(spark, sf_dir):
     """Mean and sum over a disjunction: its size is estimated from trials, the mean comes from other draws."""
     dnf, inst = DNFS["w4d"][1], instance(spark, sf_dir, "w4")
-    d = DnfSampler(inst, [dnf], {p: build_index(inst, p, keep=keeper(f"agg-{'-'.join(sorted(p))}")) for p in dnf.patterns})
+    d = DnfSampler(inst, [dnf], build_many(inst, dnf.patterns, keep=keeper("agg")))
     value = load(spark, sf_dir, "events").select(F.col("event_id").alias("eid"), "value")
     s = attach_payload(materialize(d.sample(spark, 2000, 5), "agg"), value, ["eid"])
     size = d.estimate(spark, 4000, 6).select("op_id", F.col("estimate").alias("total"), "std_error")
@@ -729,7 +729,7 @@ _TWO = "(user_id = 8 AND event_type = 'click' OR user_id = 8 AND o_orderpriority
 def sample_dnf_uniform_w4(spark, sf_dir):
     """Draws of a disjunction whose members overlap, against equal shares of its results."""
     inst, dnf = instance(spark, sf_dir, "w4"), Dnf.from_predicate("u = 8 AND et = 'click' OR u = 8 AND op = '1-URGENT'")
-    d = DnfSampler(inst, [dnf], {p: build_index(inst, p, keep=keeper(f"uniform-{'-'.join(sorted(p))}")) for p in dnf.patterns})
+    d = DnfSampler(inst, [dnf], build_many(inst, dnf.patterns, keep=keeper("uniform")))
     everything = materialize(report_dnf(d, spark).drop("op_id"), "all-results")
     cells = everything.count()
     if not cells:

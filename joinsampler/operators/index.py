@@ -3,10 +3,11 @@
 from __future__ import annotations
 
 import json
-from collections.abc import Callable, Iterable
+from collections.abc import Callable, Hashable, Iterable
 from concurrent.futures import Future
 from dataclasses import dataclass, field
 from functools import partial
+from threading import Lock
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -52,31 +53,69 @@ class PatternIndex:
         return out
 
 
+class MessageCache:
+    """Tables that patterns over one instance and tree have in common, each made once.
+
+    The weights of a node depend only on the subtree below it and on the attributes it shares with its parent, its
+    alias table also on the key of its groups. So a tree has at most two of each for every link, and a root's
+    for each pattern. Builds that run side by side wait for the one that makes a table; waits go from a node to
+    its subtree, never round. ``asked`` and ``made`` count.
+    """
+
+    def __init__(self) -> None:
+        self._lock, self._found = Lock(), {}
+        self.asked = self.made = 0
+
+    def __call__(self, key: Hashable, make: Callable[[], object]) -> object:
+        with self._lock:
+            self.asked += 1
+            found, mine = self._found.get(key), key not in self._found
+            if mine:
+                self.made += 1
+                found = self._found[key] = Future()
+        if mine:
+            try:
+                found.set_result(make())
+            except BaseException as e:
+                found.set_exception(e)
+        return found.result()
+
+
+def _subtree(comp: ComponentPlan, edge: str) -> tuple:
+    n = comp.node(edge)
+    return edge, n.shared, tuple(_subtree(comp, c) for c in n.children)
+
+
 def _items(n: NodePlan) -> list[str]:
     return [*n.attrs, *(f"{k}_{c}" for c in n.children for k in ("tot", "deg"))]
 
 
-def build_index(inst: JoinInstance, z: Iterable[str] = (), chunk: int = CHUNK, keep: Callable[[DataFrame, str], DataFrame] | None = None, rows: dict[str, int] | None = None) -> PatternIndex:
+def build_index(inst: JoinInstance, z: Iterable[str] = (), chunk: int = CHUNK, keep: Callable[[DataFrame, str], DataFrame] | None = None, rows: dict[str, int] | None = None, cache: MessageCache | None = None) -> PatternIndex:
     """Sizes by z and alias tables for the pattern ``z``, linear in the input.
 
-    Raises for infeasible patterns before any data is read. ``keep`` (persist, or write and read) is applied to
-    every table, from several threads; without it the index is a set of plans that are evaluated with each batch of
-    requests.
+    Raises for infeasible patterns before any data is read. A component is rooted at the smallest relation that
+    covers its part of z; ``rows`` are counted if they are not given. ``keep`` (persist, or write and read) is applied
+    to every table, from several threads; without it the index is a set of plans that are evaluated with each batch of
+    requests. ``cache`` takes over what other patterns of the same instance, chunk and ``keep`` have made.
     """
-    plan, spark = plan_pattern(inst.graph, z, rows, inst.tree), inst.spark
-    keep, several = keep or (lambda df, _: df), {e: n > chunk for e, n in (rows or inst.rows).items()}
+    z, spark = list(z), inst.spark
+    plan_pattern(inst.graph, z, rows, inst.tree)
+    rows = rows or inst.rows
+    plan = plan_pattern(inst.graph, z, rows, inst.tree)
+    keep, several, once = keep or (lambda df, _: df), {e: n > chunk for e, n in rows.items()}, cache or MessageCache()
 
     def component(i: int, comp: ComponentPlan) -> ComponentIndex:
         tables: dict[str, tuple[Future, Future]] = {}
         with jobs(spark) as submit:
 
             def node(df: DataFrame, e: str) -> DataFrame:
-                n = comp.node(e)
-                df = keep(df, f"{i}.node.{e}")
+                n, below = comp.node(e), _subtree(comp, e)
+                key = comp.z if n.parent is None else n.shared
+                made = once(("node", below), lambda: keep(df, f"{i}.node.{e}"))
                 # a node's own tables need nothing from the nodes above it
-                pair = submit(lambda: build_alias(df, list(comp.z) if n.parent is None else list(n.shared), _items(n), "w", chunk, several[e], not n.children and inst.relations[e].semantics == "set"))
-                tables[e] = submit(lambda: keep(pair.result()[0], f"{i}.alias.{e}")), submit(lambda: keep(pair.result()[1], f"{i}.groups.{e}"))
-                return df
+                pair = submit(lambda: once(("pair", below, key), lambda: build_alias(made, list(key), _items(n), "w", chunk, several[e], not n.children and inst.relations[e].semantics == "set")))
+                tables[e] = tuple(submit(partial(once, (kind, below, key), lambda at=at, kind=kind: keep(pair.result()[at], f"{i}.{kind}.{e}"))) for at, kind in enumerate(("alias", "groups")))
+                return made
 
             nodes = weighted_nodes(inst, comp, node)
         alias, groups = {e: a.result() for e, (a, _) in tables.items()}, {e: g.result() for e, (_, g) in tables.items()}
@@ -95,9 +134,9 @@ def settle(index: PatternIndex) -> PatternIndex:
 
 
 def build_many(inst: JoinInstance, patterns: Iterable[Iterable[str]], **options) -> dict[frozenset[str], PatternIndex]:
-    """One index for each distinct set of attributes, however many conditions use it."""
-    distinct = list(dict.fromkeys(frozenset(p) for p in patterns))
-    return dict(zip(distinct, in_parallel(inst.spark, [partial(build_index, inst, z, **options) for z in distinct]), strict=True))
+    """One index for each distinct set of attributes, however many conditions use it; common tables are made once."""
+    distinct, cache = list(dict.fromkeys(frozenset(p) for p in patterns)), options.pop("cache", None) or MessageCache()
+    return dict(zip(distinct, in_parallel(inst.spark, [partial(build_index, inst, z, cache=cache, **options) for z in distinct]), strict=True))
 
 
 def conj_size(index: PatternIndex, requests: DataFrame) -> DataFrame:

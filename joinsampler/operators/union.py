@@ -18,8 +18,9 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.rng import BIG, BITS, below, below_long, random60
+from ..functions.rng import BITS, below_long, random60
 from ..functions.scratch import materialize
+from .alias import CHUNK, build_alias, draw_alias
 from .primitives import explode_draws, rank_by_number
 
 ACCEPT = ("gamma", "gamma_arrow", "degree")
@@ -28,13 +29,13 @@ ACCEPT = ("gamma", "gamma_arrow", "degree")
 def choose_set(trials: DataFrame, sizes: DataFrame, seed: int) -> DataFrame:
     """Trials (op_id, trial) with ``set_id``, drawn by size, and ``m``. ``sizes``: op_id, set_id, size (0 allowed).
 
-    The sizes of one operation are an array on its row; a number below their sum falls into one of them.
+    An alias table over the sizes of each operation: a trial looks up one bucket, however many sets there are.
     """
-    ops = sizes.groupBy("op_id").agg(F.array_sort(F.collect_list(F.struct("set_id", F.col("size").cast(BIG).alias("size")))).alias("_sets"), F.sum("size").cast(BIG).alias("_total"))
-    ops = ops.filter("_total > 0").withColumn("_upto", F.expr("transform(_sets, (s, i) -> aggregate(slice(_sets, 1, i + 1), cast(0 as decimal(38,0)), (a, x) -> cast(a + x.size as decimal(38,0))))"))
-    p = trials.join(ops, "op_id").withColumn("_r", below(random60(seed, F.col("op_id"), F.col("trial"), "set"), F.col("_total")))
-    p = p.withColumn("_i", F.expr("size(filter(_upto, c -> c <= _r))"))
-    return p.select(*trials.columns, F.expr("_sets[_i].set_id").alias("set_id"), F.size("_sets").alias("m"))
+    m = sizes.groupBy("op_id").agg(F.count(F.lit(1)).cast("int").alias("m"))
+    many = (m.agg(F.max("m")).first()[0] or 0) > CHUNK
+    alias, groups = build_alias(sizes.withColumnRenamed("op_id", "_op"), ["_op"], ["set_id"], "size", split=many)
+    p = draw_alias(trials.join(m, "op_id"), alias, groups, {"_op": "op_id"}, seed, [F.col("op_id"), F.col("trial"), "set"], "_s", many)
+    return p.select(*trials.columns, F.col("_s.set_id").alias("set_id"), "m")
 
 
 def accept(trials: DataFrame, seed: int, mode: str = "gamma") -> DataFrame:

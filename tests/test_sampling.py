@@ -7,8 +7,9 @@ from joinsampler.operators.baselines import baseline_rebuild, largest_feasible
 from joinsampler.operators.direct import access, access_parts, block_by_bisect, block_by_prefix, build_direct, build_direct_parts, sample_direct_parts
 from joinsampler.operators.dnf import DnfSampler, pad_dnf
 from joinsampler.operators.enumerate import RandomEnumerator, enumerate_conj, enumerate_dnf, paced, report, report_dnf, schedule
-from joinsampler.operators.index import build_index, conj_size, settle
+from joinsampler.operators.index import MessageCache, build_index, build_many, conj_size, settle
 from joinsampler.operators.sample import requests_of, sample_conj
+from joinsampler.operators.session import Session
 from joinsampler.operators.weights import join_size, participation
 from joinsampler.plans.hypergraph import InfeasiblePatternError, connexity, subsets
 from joinsampler.relation import JoinInstance, Relation
@@ -185,3 +186,47 @@ def test_fallbacks_for_infeasible_patterns(spark, tiny):
     s = baseline_rebuild(tiny, {"C": 4, "D": 8}, 50, 3)
     assert s.filter("C = 4 and D = 8").count() == 50
     assert baseline_rebuild(tiny, {"C": 4, "D": 99}, 5, 3).filter("is_nil").count() == 5
+
+
+def test_patterns_share_tables(spark, tiny):
+    """Tables in common are made once and serve every pattern as its own would."""
+    made, cache, patterns = [], MessageCache(), [["A"], ["A", "B"], ["C"], ["D"], []]
+
+    def keep(df, name):
+        made.append(name)
+        return df.cache()
+
+    many = build_many(tiny, patterns, keep=keep, cache=cache)
+    assert len(made) == cache.made - sum(k[0] == "pair" for k in cache._found) < cache.asked * 3 // 4
+    for z, values in (("A", (1, 2, 3)), ("C", (4, 7)), ("D", (8, 9))):
+        ix, own = many[frozenset(z)], build_index(tiny, [z], keep=kept)
+        ask = [{z: v} for v in values]
+        sizes = [[(r["op_id"], int(r["total"])) for r in conj_size(x, requests_of(spark, ask, 1, x)).orderBy("op_id").collect()] for x in (ix, own)]
+        assert sizes[0] == sizes[1]
+        draws = [sorted(sample_conj(x, requests_of(spark, ask, 20, x), 5).collect(), key=str) for x in (settle(ix), settle(own))]
+        assert draws[0] == draws[1]
+
+
+def test_a_failing_table_fails_every_pattern(spark, tiny):
+    def keep(df, name):
+        raise OSError(name)
+
+    with pytest.raises(OSError):
+        build_many(tiny, [["A"], ["C"]], keep=keep)
+
+
+def test_roots_are_the_smallest_cover(spark, tiny):
+    rows = {"R": 9, "S": 2, "T": 5}
+    assert build_index(tiny, ["B"], keep=kept, rows=rows).parts[0].plan.root == "S"
+    assert build_index(tiny, ["B"], keep=kept).parts[0].plan.root == "T"
+
+
+def test_sessions_never_repeat_an_operation(spark, tiny):
+    s, ix = Session(7), settle(build_index(tiny, ["A"], keep=kept))
+    a, b = ({tuple(r) for r in s.sample(ix, [{"A": 1}, {"A": 2}], 40).collect()} for _ in range(2))
+    assert {r[0] for r in a} == {0, 1} and {r[0] for r in b} == {2, 3} and s.state == 4
+    assert {r[1:] for r in a} != {r[1:] for r in b}
+    later = Session(7, first=s.state)
+    assert list(later.next_op(2)) == [4, 5]
+    with pytest.raises(ValueError):
+        later.next_op(-1)
