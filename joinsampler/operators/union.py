@@ -33,7 +33,7 @@ def choose_set(trials: DataFrame, sizes: DataFrame, seed: int) -> DataFrame:
     """
     m = sizes.groupBy("op_id").agg(F.count(F.lit(1)).cast("int").alias("m"))
     many = (m.agg(F.max("m")).first()[0] or 0) > CHUNK
-    alias, groups = build_alias(sizes.withColumnRenamed("op_id", "_op"), ["_op"], ["set_id"], "size", split=many)
+    alias, groups = build_alias(sizes.withColumnRenamed("op_id", "_op"), ["_op"], ["set_id"], "size", CHUNK, many)
     p = draw_alias(trials.join(m, "op_id"), alias, groups, {"_op": "op_id"}, seed, [F.col("op_id"), F.col("trial"), "set"], "_s", many)
     return p.select(*trials.columns, F.col("_s.set_id").alias("set_id"), "m")
 

@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from joinsampler.condition import Dnf
 from joinsampler.functions.stats import chi_square_limit, chi_square_uniform
 from joinsampler.operators.hardness import disjoint, disjointness_instance
-from joinsampler.operators.union import ExplicitSets, accept, coverage_steps, estimate_union_size, second_owner_misses
+from joinsampler.operators.union import ExplicitSets, accept, choose_set, coverage_steps, estimate_union_size, second_owner_misses
 from joinsampler.plans.hypergraph import SchemaGraph
 
 SETS = [(1, 1), (1, 2), (1, 3), (1, 4), (2, 3), (2, 4), (2, 5), (3, 4)]
@@ -99,3 +99,15 @@ def test_predicates():
             Dnf.from_predicate(bad)
     with pytest.raises(ValueError, match="more than"):
         Dnf.from_predicate("(a = 1 OR b = 1) AND (c = 1 OR d = 1)", 3)
+
+
+@pytest.mark.parametrize("chunk", [3, 100])
+def test_sets_are_chosen_by_size(spark, monkeypatch, chunk):
+    """Also where an operation has more sets than a chunk; empty sets count in m and are never drawn."""
+    monkeypatch.setattr("joinsampler.operators.union.CHUNK", chunk)
+    sizes = spark.createDataFrame([(0, i, i % 5) for i in range(10)] + [(1, 3, 0)], "op_id long, set_id long, size long")
+    trials = spark.range(4000).selectExpr("id % 2 as op_id", "id as trial")
+    got = choose_set(trials, sizes, 5).groupBy("op_id", "set_id", "m").count().collect()
+    assert {(r["op_id"], r["m"]) for r in got} == {(0, 10)} and sum(r["count"] for r in got) == 2000
+    assert {r["set_id"] for r in got} == {i for i in range(10) if i % 5}
+    assert all(abs(r["count"] - 100 * (r["set_id"] % 5)) < 5 * (100 * (r["set_id"] % 5)) ** 0.5 for r in got)
