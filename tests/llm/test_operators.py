@@ -287,6 +287,23 @@ def test_url_filter(spark):
         assert (r["host"], r["path"], r["rule"], r["verdict"]) == (host, path, best and best.text, best.verdict if best else "allow")
 
 
+def test_url_sweep_finds_the_longest_of_many_nested_rules(spark, monkeypatch):
+    rng = np.random.default_rng(9)
+    host = lambda: ".".join(rng.choice(["a", "b", "ab", "a-b", "c"], int(rng.integers(1, 4))))
+    path = lambda: "".join(rng.choice(["/", "a", "/a", "/b", "-", "."], int(rng.integers(0, 6))))
+    rules = [url_filter.Rule(host(), "/" + path() if rng.random() < 0.8 else "", str(rng.choice(["allow", "block"]))) for _ in range(300)]
+    rules += [url_filter.Rule("", "", "block"), url_filter.Rule("c.c", "/a", "allow"), url_filter.Rule("b.c.c", "", "block")]
+    urls = [(host(), "/" + path()) for _ in range(600)] + [("b.c.c", "/a"), ("", ""), ("", "/a")]
+    df = spark.createDataFrame([(i, f"s://{h}{p}") for i, (h, p) in enumerate(urls)], "page_id long, url string")
+    for passes in (200_000, 100):
+        monkeypatch.setattr(url_filter, "RULES_PER_PASS", passes)
+        got = {r["page_id"]: (r["rule"], r["verdict"]) for r in url_filter.filter_urls(df, rules).collect()}
+        for i, (h, p) in enumerate(urls):
+            fit = [x for x in rules if (x.host == "" or h == x.host or h.endswith("." + x.host)) and p.startswith(x.path)]
+            best = max(fit, key=lambda x: x.size)  # the first of equal ones
+            assert got[i] == (best.text, best.verdict), (h, p, passes)
+
+
 def test_url_rules_in_several_passes(spark, monkeypatch):
     rules = [url_filter.Rule(f"h{i}.com", "/p" * (i % 3), "block") for i in range(7)] + [url_filter.Rule("h3.com", "/p/p/p", "allow")]
     df = spark.createDataFrame([(i, f"http://x.h{i}.com/p/p/p/{i}") for i in range(9)], "page_id long, url string")
