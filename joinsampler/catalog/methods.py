@@ -19,6 +19,7 @@ from ..operators.enumerate import RandomEnumerator, enumerate_conj, enumerate_dn
 from ..operators.estimate import approx_aggregates, attach_payload, selectivity
 from ..operators.hardness import disjoint, disjointness_instance
 from ..operators.index import all_sizes, build_index, build_many, conj_size, load_index, save_index, settle
+from ..operators.refresh import LiveIndex
 from ..operators.sample import sample_conj, sample_distinct, valid
 from ..operators.union import ExplicitSets, accept, coverage_steps, estimate_union_size, first_accepted
 from ..operators.weights import join_size, participation, weighted_nodes
@@ -690,6 +691,17 @@ def index_save_load(spark, sf_dir):
     return conj_size(ix, _ask(spark, [(0, "BUILDING")], "op_id long, seg string")).select(F.lit("seg").alias("z"), F.col("total").cast("long"))
 
 
+@q("SELECT l_returnflag AS rf, l_linestatus AS ls, CAST(count(*) AS BIGINT) AS total FROM " + J["w1"] + " GROUP BY 1, 2")
+def index_refresh_w1(spark, sf_dir):
+    """Sizes after returned line items were appended to an index over all others."""
+    whole = instance(spark, sf_dir, "w1")
+    late = F.coalesce(F.col("rf") != "N", F.lit(False))
+    items = whole.relations["LI"]
+    live = LiveIndex(JoinInstance({**whole.relations, "LI": items.where(~late)}), ["rf", "ls"], keeper("refresh"))
+    live.append({"LI": items.df.filter(late)}, fresh=True)
+    return all_sizes(live.index).select("rf", "ls", F.col("total").cast("long"))
+
+
 @q("SELECT * FROM (VALUES (CAST(3 AS BIGINT), true)) t(trees, all_valid)")
 def join_trees_example1(spark, sf_dir):
     """All join trees of the worked example; any of them may carry the plan."""

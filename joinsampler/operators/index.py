@@ -80,6 +80,17 @@ class MessageCache:
                 found.set_exception(e)
         return found.result()
 
+    def without(self, edges: Iterable[str]) -> MessageCache:
+        """A cache of the tables that do not depend on any of ``edges``, with counters of its own."""
+        out, edges = MessageCache(), frozenset(edges)
+        with self._lock:
+            out._found = {k: f for k, f in self._found.items() if not edges & _edges(k[1])}
+        return out
+
+
+def _edges(below: tuple) -> frozenset[str]:
+    return frozenset((below[0],)).union(*map(_edges, below[2]))
+
 
 def _subtree(comp: ComponentPlan, edge: str) -> tuple:
     n = comp.node(edge)
