@@ -702,6 +702,21 @@ def index_refresh_w1(spark, sf_dir):
     return all_sizes(live.index).select("rf", "ls", F.col("total").cast("long"))
 
 
+@q(f"SELECT CAST(count(*) AS BIGINT) AS n, CAST(if(count(*) > 0, 300, 0) AS BIGINT) AS draws, CAST(if(count(*) > 0, 300, 0) AS BIGINT) AS fitting FROM {J['w4']} WHERE event_type = 'click'")
+def datasource_sample(spark, sf_dir):
+    """Samples through the data source: the equality of the reader's filter reaches the index."""
+    from ..functions.scratch import new_path
+    from ..sources.joinsample import register, samples
+
+    inst, path = instance(spark, sf_dir, "w4"), new_path(spark, "index-source")
+    index = build_index(inst, ["et"])
+    save_index(index, path)
+    register(spark)
+    drawn = materialize(samples(spark, path, {"et": "click"}, 300, 3), "source-draws")
+    n = int(conj_size(load_index(spark, path, inst), _ask(spark, [(0, "click")], "op_id long, et string")).first()["total"])
+    return spark.createDataFrame([(n, drawn.count(), valid(drawn.withColumn("is_nil", F.lit(False)), inst).count())], "n long, draws long, fitting long")
+
+
 @q("SELECT * FROM (VALUES (CAST(3 AS BIGINT), true)) t(trees, all_valid)")
 def join_trees_example1(spark, sf_dir):
     """All join trees of the worked example; any of them may carry the plan."""

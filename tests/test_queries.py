@@ -10,7 +10,7 @@ import __spark_entry__ as entry_module
 from joinsampler import queries as core
 
 SF = "/root/testdata/sf0.001"
-NAMES = ["index_refresh_w1", "g_connexity_tpch", "join_size_w2", "participation_w2", "conj_size_w1_seg", "alias_mass_w2", "direct_access_w3", "enumeration_schedule", "relation_bag_projection", "range_locate", "distributed_rank_orders", "set_intersect_all", "fn_hash_portable", "stream_tumbling"]
+NAMES = ["datasource_sample", "index_refresh_w1", "g_connexity_tpch", "join_size_w2", "participation_w2", "conj_size_w1_seg", "alias_mass_w2", "direct_access_w3", "enumeration_schedule", "relation_bag_projection", "range_locate", "distributed_rank_orders", "set_intersect_all", "fn_hash_portable", "stream_tumbling"]
 
 
 @pytest.fixture(scope="module")
