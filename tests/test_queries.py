@@ -12,6 +12,9 @@ from joinsampler import queries as core
 SF = "/root/testdata/sf0.001"
 NAMES = ["datasource_sample", "index_refresh_w1", "g_connexity_tpch", "join_size_w2", "participation_w2", "conj_size_w1_seg", "alias_mass_w2", "direct_access_w3", "enumeration_schedule", "relation_bag_projection", "range_locate", "distributed_rank_orders", "set_intersect_all", "fn_hash_portable", "stream_tumbling"]
 
+#: Queries that had worked on literal rows.
+ON_TABLES = ["enumeration_schedule"]
+
 
 @pytest.fixture(scope="module")
 def duck():
@@ -31,6 +34,12 @@ def test_query_equals_sql(spark, duck, name):
     assert sorted(map(repr, ([flat(r[c]) for c in sorted(cols)] for r in df.collect()))) == sorted(map(repr, ([flat(r[cols.index(c)]) for c in sorted(cols)] for r in want.fetchall())))
 
 
+@pytest.mark.parametrize("name", ON_TABLES)
+def test_query_reads_a_table(spark, duck, name):
+    assert core.queries()[name](spark, SF).inputFiles()
+    test_query_equals_sql(spark, duck, name)
+
+
 def test_entry_and_registry(spark):
     assert entry_module.entry(spark).count() == 40
     assert set(core.oracle_sql()) <= set(core.queries())
