@@ -13,7 +13,7 @@ SF = "/root/testdata/sf0.001"
 NAMES = ["datasource_sample", "index_refresh_w1", "g_connexity_tpch", "join_size_w2", "participation_w2", "conj_size_w1_seg", "alias_mass_w2", "direct_access_w3", "enumeration_schedule", "relation_bag_projection", "range_locate", "distributed_rank_orders", "set_intersect_all", "fn_hash_portable", "stream_tumbling"]
 
 #: Queries that had worked on literal rows.
-ON_TABLES = ["enumeration_schedule", "g_connexity_example3", "g_connexity_tpch", "g_components_example15", "g_witness_paths", "g_cyclic_refused"]
+ON_TABLES = ["enumeration_schedule", "g_connexity_example3", "g_connexity_tpch", "g_components_example15", "g_witness_paths", "g_cyclic_refused", "join_trees_example1"]
 
 
 @pytest.fixture(scope="module")
