@@ -52,6 +52,14 @@ def discard(df: DataFrame) -> None:
     where.getFileSystem(df.sparkSession._jsc.hadoopConfiguration()).delete(where, True)
 
 
+def tidy(df: DataFrame) -> None:
+    """Have the driver collect its garbage: Spark frees the shuffles and broadcasts of a plan once the plan is.
+
+    A heap that has been collected is given back. Meant for the end of a step of many jobs.
+    """
+    df.sparkSession._jvm.System.gc()
+
+
 def small(df: DataFrame, size: Column) -> bool:
     """Whether the sum of ``size`` (bytes of a row) over ``df`` allows a broadcast. The rows are counted, not estimated."""
     return int(df.agg(F.sum(size.cast("long"))).first()[0] or 0) <= BROADCAST_BYTES

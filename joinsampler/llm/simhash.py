@@ -11,7 +11,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import discard, document_key, id_out, keyed, materialize, wrapped
+from .common import discard, document_key, id_out, keyed, materialize, tidy, wrapped
 from .components import connected
 
 SHINGLE = 3
@@ -174,6 +174,29 @@ def near_duplicates(docs: DataFrame, shingle: int = SHINGLE) -> DataFrame:
     return fps.join(classes, "fp").select("doc_id", "dg", "fp", "component_id", "component_dg")
 
 
+def also_linked(docs: DataFrame, more: Callable[[DataFrame], DataFrame], shingle: int = SHINGLE) -> DataFrame:
+    """doc_id, dg, component_id, component_dg as of :func:`near_duplicates`, where documents that ``more`` puts in one component link too.
+
+    A document joins its component of either kind, so that a chain over links of both kinds is one component. Only
+    documents that are first in one kind of component and not in the other become links.
+    """
+    keys = ["doc_id", "dg"]
+    near = near_duplicates(docs, shingle).groupBy(*keys).agg(F.min(F.struct("component_id", "component_dg")).alias("a"))
+    near = materialize(near, "simhash-near")
+    tidy(near)
+    other = more(docs).select(*keys, F.struct("component_id", "component_dg").alias("b"))
+    both = materialize(other.join(near, keys), "simhash-both")
+    links = materialize(both.filter("a <> b").select("a", "b").distinct(), "simhash-bridges")
+    roots = connected(links)
+    least = roots.groupBy("root").agg(F.min("node").alias("first"))
+    firsts = materialize(roots.join(least, "root").select(F.col("node").alias("a"), "first"), "simhash-firsts")
+    discard(near)
+    discard(links)
+    tidy(both)
+    found = both.join(firsts, "a", "left").withColumn("first", F.coalesce("first", "a"))
+    return found.select(*keys, F.col("first.component_id").alias("component_id"), F.col("first.component_dg").alias("component_dg"))
+
+
 def hex_digits(column: str = "fp"):
     return F.lower(F.lpad(F.hex(column), 16, "0"))
 
@@ -190,4 +213,4 @@ def deduplicate(docs: DataFrame, find: Callable[[DataFrame], DataFrame] = near_d
     return (out.dropDuplicates(["doc_id", "dg"]) if repeated else out).select("row.*")
 
 
-__all__ = ["deduplicate", "fingerprint", "fingerprints", "hex_digits", "id_out", "near_duplicates", "near_links"]
+__all__ = ["also_linked", "deduplicate", "fingerprint", "fingerprints", "hex_digits", "id_out", "near_duplicates", "near_links"]
