@@ -11,6 +11,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .bytetext import find_words, text_slices
+from .common import tidy
 
 #: Labelled rows that the fit may use; of more, those with the smallest hash of the doc_id.
 MAX_LABELLED = 20_000
@@ -121,8 +122,16 @@ def train(docs: DataFrame, labels: DataFrame, limit: int = MAX_LABELLED) -> Scor
 
     rows = labelled(docs, labels, limit).mapInArrow(run, "doc_id long, quality int, x binary").dropDuplicates().orderBy(F.xxhash64("doc_id"), "doc_id", "quality", "x").limit(limit)
     t = rows.toArrow()
-    x = np.frombuffer(b"".join(t.column("x").to_pylist()), np.float32).reshape(-1, N_FEATURES)
-    return fit(x, t.column("quality").to_numpy().astype(np.int64))
+    y = t.column("quality").to_numpy().astype(np.int64)
+    x = np.empty((len(y), N_FEATURES), np.float32)
+    at = 0
+    for chunk in t.column("x").chunks:
+        for v in chunk:
+            x[at] = np.frombuffer(v.as_buffer(), np.float32)
+            at += 1
+    del t
+    tidy(docs)
+    return fit(x, y)
 
 
 def score_documents(docs: DataFrame, scorer: Scorer) -> DataFrame:
